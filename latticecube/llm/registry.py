@@ -8,11 +8,13 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .langid import op9_langid
 from .media import op7_media
+from .packing import op1_packing
+from .quality import op6_quality
 from .sharding import op2_sharding
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op2_sharding": op2_sharding, "op7_media": op7_media, "op9_langid": op9_langid}
+    return {"op1_packing": op1_packing, "op2_sharding": op2_sharding, "op6_quality": op6_quality, "op7_media": op7_media, "op9_langid": op9_langid}
 
 
 def oracle_sql() -> dict[str, str]:

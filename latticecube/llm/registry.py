@@ -6,6 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from . import exactdup
+from .bpe import op5_bpe
+from .exactdup import op3_exact_dedup
 from .langid import op9_langid
 from .media import op7_media
 from .packing import op1_packing
@@ -14,8 +17,8 @@ from .sharding import op2_sharding
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_packing": op1_packing, "op2_sharding": op2_sharding, "op6_quality": op6_quality, "op7_media": op7_media, "op9_langid": op9_langid}
+    return {"op1_packing": op1_packing, "op2_sharding": op2_sharding, "op3_exact_dedup": op3_exact_dedup, "op5_bpe": op5_bpe, "op6_quality": op6_quality, "op7_media": op7_media, "op9_langid": op9_langid}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op3_exact_dedup": exactdup.ORACLE}

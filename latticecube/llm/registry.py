@@ -14,10 +14,11 @@ from .media import op7_media
 from .packing import op1_packing
 from .quality import op6_quality
 from .sharding import op2_sharding
+from .substring import op10_substring_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_packing": op1_packing, "op2_sharding": op2_sharding, "op3_exact_dedup": op3_exact_dedup, "op5_bpe": op5_bpe, "op6_quality": op6_quality, "op7_media": op7_media, "op9_langid": op9_langid}
+    return {"op1_packing": op1_packing, "op2_sharding": op2_sharding, "op3_exact_dedup": op3_exact_dedup, "op5_bpe": op5_bpe, "op6_quality": op6_quality, "op7_media": op7_media, "op9_langid": op9_langid, "op10_substring_dedup": op10_substring_dedup}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from . import exactdup
 from .bpe import op5_bpe
 from .exactdup import op3_exact_dedup
+from .hmm import op8_lm_scoring
 from .langid import op9_langid
 from .media import op7_media
 from .packing import op1_packing
@@ -18,7 +19,7 @@ from .substring import op10_substring_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_packing": op1_packing, "op2_sharding": op2_sharding, "op3_exact_dedup": op3_exact_dedup, "op5_bpe": op5_bpe, "op6_quality": op6_quality, "op7_media": op7_media, "op9_langid": op9_langid, "op10_substring_dedup": op10_substring_dedup}
+    return {"op1_packing": op1_packing, "op2_sharding": op2_sharding, "op3_exact_dedup": op3_exact_dedup, "op5_bpe": op5_bpe, "op6_quality": op6_quality, "op7_media": op7_media, "op8_lm_scoring": op8_lm_scoring, "op9_langid": op9_langid, "op10_substring_dedup": op10_substring_dedup}
 
 
 def oracle_sql() -> dict[str, str]:

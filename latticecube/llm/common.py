@@ -8,6 +8,7 @@ import tempfile
 import uuid
 import zlib
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -94,6 +95,15 @@ def release(spark: SparkSession) -> None:
         s.drop()
 
 
+@contextmanager
+def collecting(spark: SparkSession) -> Iterator[list[Scratch]]:
+    """A list that holds, at the end, the scratch tables opened inside."""
+    mine, opened = _OPEN.setdefault(spark.sparkContext.applicationId, []), []
+    before = len(mine)
+    yield opened
+    opened += mine[before:]
+
+
 # --------------------------------------------------------------------------- Arrow batches
 def arrow_rows(columns: dict[str, object], schema: pa.Schema) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([x if isinstance(x, pa.Array) else pa.array(x, f.type, from_pandas=False) for f, x in zip(schema, (columns[f.name] for f in schema), strict=True)], schema=schema)

@@ -177,9 +177,16 @@ def classify(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """The documents that the classifier accepts, with all their columns; rows without an id stay."""
-    marks = classify(docs, labels).where("doc_id is not null").groupBy("doc_id").agg(F.max("predicted").alias("__good"))
-    return docs.join(marks.where("__good = 0").select(F.col("doc_id").alias("__doc")), F.col("doc_id").cast("long") == F.col("__doc"), "left_anti")
+    """The documents that the classifier accepts, with all their columns, each row by its own text."""
+    stats = Scratch(docs.sparkSession, "quality").keep(document_statistics(docs), "statistics")
+    model = train(labelled(stats.where(crc_mod("doc_id", 3) != 1), labels))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            good = np.ones(b.num_rows, bool) if model is None else model.score(statistics(*text_bytes(b.column("text")))) >= 0.5
+            yield b.filter(pa.array(good))
+
+    return docs.mapInArrow(run, docs.schema)
 
 
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -31,7 +31,7 @@ def from_base(cells: DataFrame, spec: CubeSpec) -> DataFrame:
 def holistic_from_facts(facts: DataFrame, spec: CubeSpec) -> DataFrame:
     """Cubes with holistic measures: straight from the facts."""
     made = facts.select(*[d.column() for d in spec.dims], *[c for c in facts.columns if c not in spec.names])
-    out = made.cube(*spec.names).agg(F.grouping_id().cast("int").alias("gid"), *[m.init[0].alias(m.states[0]) for m in spec.measures])
+    out = made.cube(*spec.names).agg(F.grouping_id().cast("int").alias("gid"), *[m.init[0]().alias(m.states[0]) for m in spec.measures])
     return out.select("gid", *spec.names, *[m.value() for m in spec.measures])
 
 

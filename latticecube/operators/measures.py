@@ -13,12 +13,12 @@ from pyspark.sql import functions as F
 class Measure:
     """A measure `name` with states named name__0, name__1, ...
 
-    init: aggregates over fact rows, one for each state. merge: for a state's column name, the aggregate that merges
+    init: make the aggregates over fact rows, one for each state (called once there is a session). merge: for a state's column name, the aggregate that merges
     it. finish: the value from the states' column names.
     """
 
     name: str
-    init: tuple[Column, ...]
+    init: tuple[Callable[[], Column], ...]
     merge: tuple[Callable[[str], Column], ...]
     finish: Callable[..., Column]
     holistic: bool = False
@@ -28,7 +28,7 @@ class Measure:
         return [f"{self.name}__{i}" for i in range(len(self.init))]
 
     def start(self) -> list[Column]:
-        return [c.alias(s) for c, s in zip(self.init, self.states, strict=True)]
+        return [c().alias(s) for c, s in zip(self.init, self.states, strict=True)]
 
     def merged(self) -> list[Column]:
         return [m(s).alias(s) for m, s in zip(self.merge, self.states, strict=True)]
@@ -43,7 +43,7 @@ def _col(x: str | Column) -> Column:
 
 def sum_of(name: str, x: str | Column, kind: str = "bigint", out: str | None = None) -> Measure:
     """Exact sums of integers or decimals; `out` casts the value only."""
-    return Measure(name, (F.sum(_col(x).cast(kind)),), (lambda s: F.sum(s),), lambda s: F.col(s).cast(out or kind))
+    return Measure(name, (lambda: F.sum(_col(x).cast(kind)),), (lambda s: F.sum(s),), lambda s: F.col(s).cast(out or kind))
 
 
 def money(name: str, x: str | Column) -> Measure:
@@ -52,42 +52,45 @@ def money(name: str, x: str | Column) -> Measure:
 
 
 def count(name: str = "n") -> Measure:
-    return Measure(name, (F.count(F.lit(1)),), (lambda s: F.sum(s),), lambda s: F.col(s).cast("bigint"))
+    return Measure(name, (lambda: F.count(F.lit(1)),), (lambda s: F.sum(s),), lambda s: F.col(s).cast("bigint"))
 
 
 def count_if(name: str, condition: str | Column) -> Measure:
-    return Measure(name, (F.count_if(_col(condition)),), (lambda s: F.sum(s),), lambda s: F.col(s).cast("bigint"))
+    return Measure(name, (lambda: F.count_if(_col(condition)),), (lambda s: F.sum(s),), lambda s: F.col(s).cast("bigint"))
 
 
 def least(name: str, x: str | Column) -> Measure:
-    return Measure(name, (F.min(_col(x)),), (lambda s: F.min(s),), lambda s: F.col(s))
+    return Measure(name, (lambda: F.min(_col(x)),), (lambda s: F.min(s),), lambda s: F.col(s))
 
 
 def greatest(name: str, x: str | Column) -> Measure:
-    return Measure(name, (F.max(_col(x)),), (lambda s: F.max(s),), lambda s: F.col(s))
+    return Measure(name, (lambda: F.max(_col(x)),), (lambda s: F.max(s),), lambda s: F.col(s))
 
 
 def average(name: str, x: str | Column, kind: str = "bigint") -> Measure:
     """Mean of an integer or decimal column, from its exact sum and count."""
-    return Measure(name, (F.sum(_col(x).cast(kind)), F.count(_col(x))), (lambda s: F.sum(s),) * 2, lambda s, n: F.col(s).cast("double") / F.col(n).cast("double"))
+    return Measure(name, (lambda: F.sum(_col(x).cast(kind)), lambda: F.count(_col(x))), (lambda s: F.sum(s),) * 2, lambda s, n: F.col(s).cast("double") / F.col(n).cast("double"))
 
 
 def variance(name: str, x: str | Column) -> Measure:
     """Population variance of an integer column from exact sums of values and squares."""
-    v = _col(x).cast("bigint")
-    return Measure(name, (F.sum(v), F.sum(v * v), F.count(v)), (lambda s: F.sum(s),) * 3, lambda s, q, n: (F.col(q).cast("double") - F.col(s).cast("double") * F.col(s).cast("double") / F.col(n)) / F.col(n))
+
+    def v() -> Column:
+        return _col(x).cast("bigint")
+
+    return Measure(name, (lambda: F.sum(v()), lambda: F.sum(v() * v()), lambda: F.count(v())), (lambda s: F.sum(s),) * 3, lambda s, q, n: (F.col(q).cast("double") - F.col(s).cast("double") * F.col(s).cast("double") / F.col(n)) / F.col(n))
 
 
 def approx_distinct(name: str, x: str | Column, lg_k: int = 12) -> Measure:
     """Distinct count by a HyperLogLog sketch of 2^lg_k registers."""
-    return Measure(name, (F.hll_sketch_agg(_col(x), F.lit(lg_k)),), (lambda s: F.hll_union_agg(s),), lambda s: F.hll_sketch_estimate(s).cast("bigint"))
+    return Measure(name, (lambda: F.hll_sketch_agg(_col(x), F.lit(lg_k)),), (lambda s: F.hll_union_agg(s),), lambda s: F.hll_sketch_estimate(s).cast("bigint"))
 
 
 def approx_percentile(name: str, x: str | Column, q: float = 0.5) -> Measure:
     """A quantile by a KLL sketch of doubles."""
-    return Measure(name, (F.expr("kll_sketch_agg_double(__x)") if isinstance(x, str) and x == "__x" else F.call_function("kll_sketch_agg_double", _col(x).cast("double")),), (lambda s: F.call_function("kll_merge_agg_double", F.col(s)),), lambda s: F.call_function("kll_sketch_get_quantile_double", F.col(s), F.lit(q)))
+    return Measure(name, (lambda: F.call_function("kll_sketch_agg_double", _col(x).cast("double")),), (lambda s: F.call_function("kll_merge_agg_double", F.col(s)),), lambda s: F.call_function("kll_sketch_get_quantile_double", F.col(s), F.lit(q)))
 
 
 def exact_distinct(name: str, x: str | Column) -> Measure:
     """Exact distinct count. Holistic: only builders that go back to the facts take it."""
-    return Measure(name, (F.countDistinct(_col(x)),), (), lambda s: F.col(s).cast("bigint"), holistic=True)
+    return Measure(name, (lambda: F.countDistinct(_col(x)),), (), lambda s: F.col(s).cast("bigint"), holistic=True)

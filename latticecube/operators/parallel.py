@@ -7,7 +7,7 @@ aggregation is the local step, and hash partitions are the leads.
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -50,15 +50,21 @@ def placed_root(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, cuts:
     return blocks.place(labelled, sum(cuts))
 
 
-def build(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, cuts: Sequence[int], finish: bool = True) -> DataFrame:
-    """Level after level on the grid; all blocks take part in a level, the leads of its cuboids in the next."""
+def build(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, cuts: Sequence[int], finish: bool = True, keep: Callable[[DataFrame, int], DataFrame] | None = None) -> DataFrame:
+    """Level after level on the grid; all blocks take part in a level, the leads of its cuboids in the next.
+
+    `keep` may write a level (given with its number) and give back the written rows; rows read back are dealt to their
+    blocks again. Worth it with many dimensions, where each level would be planned once more below every later one.
+    """
     level = placed_root(cells, spec, plan, cuts)
     out = level.drop("label")
     for k in range(1, plan.n + 1):
         if not any(c.bit_count() == k for c in plan.parents):
             break
         level = reduce_to_lead(local_children(level, spec, plan), spec, plan, cuts)
-        out = out.unionByName(level.drop("label"))
+        stored = keep(level, k) if keep else level
+        out = out.unionByName(stored.drop("label"))
+        level = blocks.place(stored, sum(cuts)) if keep else level
     if plan.targets is not None:
         out = out.where(F.col("gid").isin(sorted(plan.targets)))
     return sequential.declared(out, spec, plan) if finish else out

@@ -92,7 +92,7 @@ def options_df(spark: SparkSession, sizes: Sequence[int], p: int) -> DataFrame:
     parts = []
     for i, w in enumerate(weights(sizes)):
         scaled = w * whole * prod(sizes)  # an integer after scaling by the product of the sizes
-        parts.append(F.lit(int(scaled)).cast("decimal(38,0)") * (F.shiftleft(F.lit(1).cast("long"), F.col("cuts")[i].cast("int")) - 1))
+        parts.append(F.lit(int(scaled)).cast("decimal(38,0)") * (F.call_function("shiftleft", F.lit(1).cast("long"), F.col("cuts")[i].cast("int")) - 1))
     total = parts[0]
     for x in parts[1:]:
         total = total + x

@@ -70,6 +70,9 @@ def build(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, cuts: Sequen
     return sequential.declared(out, spec, plan) if finish else out
 
 
-def build_native(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan) -> DataFrame:
-    """The production mode: the tree's levels with Spark's own partial and final aggregation."""
-    return sequential.build_level(cells, spec, plan)
+def build_native(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, keep: Callable[[DataFrame, int], DataFrame] | None = None) -> DataFrame:
+    """The production mode: the tree's levels with Spark's own partial and final aggregation.
+
+    With `keep` each level is written and read back, so that a large base is aggregated once, whatever reads the cube.
+    """
+    return sequential.build_level(cells, spec, plan, keep)

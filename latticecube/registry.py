@@ -62,14 +62,17 @@ RETAIL = CubeSpec(
 
 
 def retail(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, lattice.CubePlan]:
-    cells = RETAIL.cells(retail_facts(spark, sf_dir))
+    """Cells, written once: sizes, dictionaries and builds read them instead of the facts."""
+    cells = Staging(spark, "retail").put(RETAIL.cells(retail_facts(spark, sf_dir)), "cells")
     return cells, RETAIL.plan(cells)
 
 
 def retail_encoded(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, lattice.CubePlan, dict[str, DataFrame]]:
     cells, plan = retail(spark, sf_dir)
     coded, books = encode(cells, RETAIL.names)
-    return coded, plan, books
+    staging = Staging(spark, "coded")
+    books = {d: staging.put(b, f"book_{d}") for d, b in books.items()}
+    return staging.put(coded, "coded"), plan, books
 
 
 def decoded(cube: DataFrame, books: dict[str, DataFrame]) -> DataFrame:

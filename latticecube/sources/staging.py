@@ -10,6 +10,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 _LOCAL: list[str] = []
+_OPEN: dict[str, list[Staging]] = {}
 
 
 @atexit.register
@@ -33,10 +34,11 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 class Staging:
-    """Named tables of one build."""
+    """Named tables of one build. They stay until `drop()` or `release()`, since results that read them are lazy."""
 
     def __init__(self, spark: SparkSession, label: str, root: str | None = None):
         self.spark, self.path = spark, f"{root or shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+        _OPEN.setdefault(spark.sparkContext.applicationId, []).append(self)
 
     def put(self, df: DataFrame, name: str) -> DataFrame:
         df.write.mode("overwrite").parquet(f"{self.path}/{name}")
@@ -45,3 +47,9 @@ class Staging:
     def drop(self, name: str = "") -> None:
         path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{name}" if name else self.path)
         path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def release(spark: SparkSession) -> None:
+    """Drop what all builds of this session have staged; DataFrames over it can't be read any more."""
+    for s in _OPEN.pop(spark.sparkContext.applicationId, []):
+        s.drop()

@@ -51,6 +51,23 @@ def array_cells(spark: SparkSession, sf_dir: str, side: int, n: int, keep: int =
     return cells.where((place * 7919) % 1000 < keep)
 
 
+def grown_array_cells(spark: SparkSession, sf_dir: str, side: int, n: int, copies: int, keep: int = 1000) -> DataFrame:
+    """A larger bucketed array from the same line items: each counts `copies` times, shifted along every axis.
+
+    For arrays of the experiments' own sizes, which the table has too few rows to fill. Dimensions, q and m as in
+    `array_cells`.
+    """
+    exprs = ["l_partkey", "l_suppkey", "l_orderkey", "datediff(CAST(l_shipdate AS DATE), DATE'1995-01-01')", "CAST(l_quantity AS BIGINT)", "CAST(round(l_extendedprice * 100) AS BIGINT)", "CAST(l_linenumber AS BIGINT)", "CAST(round(l_discount * 100) AS BIGINT)"][:n]
+    li = table(spark, sf_dir, "lineitem").withColumn("__k", F.explode(F.sequence(F.lit(0), F.lit(copies - 1))))
+    rows = li.select(*[F.expr(f"CAST(pmod({e} + __k * {7 * i + 5} + pmod(hash({e}, __k), 4) * __k, {side}) AS INT)").alias(f"d{i + 1}") for i, e in enumerate(exprs)], F.expr("CAST(l_quantity AS BIGINT)").alias("q"))
+    dims = [f"d{i + 1}" for i in range(n)]
+    cells = rows.groupBy(*dims).agg(F.sum("q").alias("q"), F.count(F.lit(1)).alias("m"))
+    place = F.lit(0).cast("long")
+    for d in dims:
+        place = place * side + F.col(d)
+    return cells if keep >= 1000 else cells.where((place * 7919) % 1000 < keep)
+
+
 class _Slab(InputPartition):
     def __init__(self, lo: int, hi: int):
         self.lo, self.hi = lo, hi

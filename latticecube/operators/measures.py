@@ -67,6 +67,11 @@ def greatest(name: str, x: str | Column) -> Measure:
     return Measure(name, (lambda: F.max(_col(x)),), (lambda s: F.max(s),), lambda s: F.col(s))
 
 
+def value_at_greatest(name: str, x: str | Column, by: str | Column) -> Measure:
+    """The value of `x` where `by` is greatest (ties: the greatest x)."""
+    return Measure(name, (lambda: F.max(F.struct(_col(by).alias("by"), _col(x).alias("x"))),), (lambda s: F.max(s),), lambda s: F.col(s)["x"])
+
+
 def average(name: str, x: str | Column, kind: str = "bigint") -> Measure:
     """Mean of an integer or decimal column, from its exact sum and count."""
     return Measure(name, (lambda: F.sum(_col(x).cast(kind)), lambda: F.count(_col(x))), (lambda s: F.sum(s),) * 2, lambda s, n: F.col(s).cast("double") / F.col(n).cast("double"))

@@ -6,7 +6,7 @@ import time
 import uuid
 from collections.abc import Callable, Sequence
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans import lattice
@@ -59,6 +59,37 @@ def shuffle_bytes(spark: SparkSession, run: Callable[[], object]) -> tuple[objec
     return out, sum(s.shuffleWriteBytes() for s in seen), sum(s.shuffleWriteRecords() for s in seen)
 
 
+def io(spark: SparkSession, path: str) -> tuple[int, int]:
+    """(files, bytes) under a path: what a build has written there."""
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    found = at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(at)
+    return found.getFileCount(), found.getLength()
+
+
+def report(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, cuts: Sequence[int]) -> DataFrame:
+    """(gid, parent_gid, axis, rows_in, rows_out, moved, moved_dense) of each edge of the tree, counted on the grid.
+
+    rows_in are the rows of the parent, rows_out those of the cuboid, moved the partial groups that leave their block.
+    """
+    level, found = parallel.placed_root(cells, spec, plan, cuts), None
+    counts = level.groupBy("gid").agg(F.count(F.lit(1)).alias("rows"))
+    for k in range(1, plan.n + 1):
+        partials = parallel.local_children(level, spec, plan)
+        moved = partials.groupBy("gid").agg(F.count_if(parallel.travelling(partials, plan, cuts)).alias("moved"))
+        level = parallel.reduce_to_lead(partials, spec, plan, cuts)
+        counts = counts.unionByName(level.groupBy("gid").agg(F.count(F.lit(1)).alias("rows")))
+        found = moved if found is None else found.unionByName(moved)
+    edges = cells.sparkSession.createDataFrame([(g, p, lattice.dropped_axis(g, p, plan.n), lattice.size(g, plan.sizes) * ((1 << cuts[lattice.dropped_axis(g, p, plan.n)]) - 1)) for g, p in plan.parents.items()], "gid int, parent_gid int, axis int, moved_dense long")
+    up = counts.select(F.col("gid").alias("parent_gid"), F.col("rows").alias("rows_in"))
+    return edges.join(up, "parent_gid").join(counts.withColumnRenamed("rows", "rows_out"), "gid").join(found, "gid").select("gid", "parent_gid", "axis", "rows_in", "rows_out", "moved", "moved_dense")
+
+
+def observed(df: DataFrame, name: str = "rows") -> tuple[DataFrame, Observation]:
+    """The frame with its rows counted as they pass; the count is there after an action."""
+    seen = Observation(name)
+    return df.observe(seen, F.count(F.lit(1)).alias("rows")), seen
+
+
 def timed(run: Callable[[], object]) -> tuple[object, float]:
     began = time.perf_counter()
     out = run()

@@ -415,6 +415,12 @@ def _moved(side: int, n: int, keep: int, cuts: tuple[int, ...]) -> Query:
 for _name, _keep, _cuts in (("dense_3d", 1000, (1, 1, 1, 0)), ("dense_1d", 1000, (0, 0, 0, 3)), ("sparse_3d", 50, (1, 1, 1, 0)), ("sparse_2d", 50, (2, 1, 0, 0)), ("sparse_1d", 50, (3, 0, 0, 0))):
     query(f"vol_measured_{_name}", _moved_sql(8, 4, _keep, _cuts))(_moved(8, 4, _keep, _cuts))
 
+@query("build_report")
+def build_report(spark: SparkSession, sf_dir: str) -> DataFrame:
+    spec = array_spec(4)
+    return metrics.report(spec.cells(array_cells(spark, sf_dir, 8, 4, 50)), spec, lattice.plan(spec.names, [8] * 4, order="given"), (1, 1, 1, 0))
+
+
 # --------------------------------------------------------------------------- blocks and cuts
 _LABEL_SQL = "CAST(((d1 * 2) // 8 * 2 + (d2 * 2) // 8) * 2 + (d3 * 2) // 8 AS INTEGER)"
 

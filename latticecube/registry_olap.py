@@ -226,6 +226,7 @@ def _two(spark: SparkSession, sf_dir: str, *measures: M.Measure) -> DataFrame:
 query("agg_avg_var_cube", cube_sql(_TWO_SQL, ["flag", "status"], "CAST(sum(q) AS DOUBLE) / CAST(count(q) AS DOUBLE) AS mean, (CAST(sum(q * q) AS DOUBLE) - CAST(sum(q) AS DOUBLE) * CAST(sum(q) AS DOUBLE) / count(q)) / count(q) AS var"))(lambda s, d: _two(s, d, M.average("mean", "CAST(l_quantity AS BIGINT)"), M.variance("var", "l_quantity")))
 query("agg_min_max_cube", cube_sql(_TWO_SQL, ["flag", "status"], "min(l_extendedprice) AS low, max(l_extendedprice) AS high"))(lambda s, d: _two(s, d, M.least("low", "l_extendedprice"), M.greatest("high", "l_extendedprice")))
 query("agg_filtered_cube", cube_sql(_TWO_SQL, ["flag", "status"], "count(*) FILTER (WHERE l_discount > 0.05) AS cheap, count(*) AS n"))(lambda s, d: _two(s, d, M.count_if("cheap", "l_discount > 0.05"), M.count("n")))
+query("agg_max_by_cube", "SELECT c.gid, c.flag, c.status, max(l.l_partkey) AS part FROM (" + cube_sql(_TWO_SQL, ["flag", "status"], "max(l_extendedprice) AS top") + ") c JOIN " + _TWO_SQL + " l ON l.l_extendedprice = c.top AND (c.flag IS NULL OR c.flag = l.flag) AND (c.status IS NULL OR c.status = l.status) GROUP BY ALL")(lambda s, d: _two(s, d, M.value_at_greatest("part", "l_partkey", "l_extendedprice")))
 query("agg_distinct_hll_cube")(lambda s, d: _two(s, d, M.approx_distinct("parts", "l_partkey")))
 query("agg_percentile_sketch_cube")(lambda s, d: _two(s, d, M.approx_percentile("median", "l_extendedprice")))
 
@@ -317,6 +318,18 @@ def stream_closed_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _stamped(stream.drain(stream.windowed_cube(_events(spark, sf_dir), ["event_type"], _stream_agg(), "1 day", late="2 days"), "append"))
 
 
+@query("stream_late", f"SELECT * FROM (SELECT {_DAY} AS window_start, CAST(grouping_id(event_type) AS INTEGER) AS gid, event_type, {_STREAM_MEASURES} FROM events WHERE ts >= TIMESTAMP '2024-01-20' AND date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 DAY FROM events) GROUP BY GROUPING SETS (({_DAY}, event_type), ({_DAY})))")
+def stream_late(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows that arrive after the watermark has passed their window are dropped: here all before 20 January."""
+    staging = Staging(spark, "late")
+    events, cut, later = table(spark, sf_dir, "events"), *[F.lit(f"2024-01-{d}").cast("timestamp_ntz") for d in (20, 25)]
+    # a batch drops rows by the watermark that the batch before it started with, so the late rows come third
+    for part in (events.where(F.col("ts") >= later), events.where((F.col("ts") >= cut) & (F.col("ts") < later)), events.where(F.col("ts") < cut)):
+        part.coalesce(1).write.mode("append").parquet(f"{staging.path}/in")
+    source = stream.replay(spark, f"{staging.path}/in", files=1)
+    return _stamped(stream.drain(stream.windowed_cube(source, ["event_type"], _stream_agg(), "1 day", late="1 day"), "append", staging))
+
+
 @query("stream_session", """WITH e AS (SELECT user_id, ts, CASE WHEN ts <= lag(ts) OVER w + INTERVAL 6 HOUR THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
  s AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e)
  SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS session_start, count(*) AS events FROM s GROUP BY user_id, k""")

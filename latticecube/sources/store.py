@@ -65,6 +65,15 @@ class CubeStore:
         made.save(both.groupBy("gid", *self.spec.names).agg(*[c for m in self.spec.measures for c in m.merged()]))
         return made
 
+    def views(self, prefix: str = "cuboid") -> dict[int, str]:
+        """A temporary view for each stored cuboid, named by its dimensions; gives the names by gid."""
+        names = {}
+        for g in sorted(int(k) for k in self.manifest()["rows"]):
+            have = [self.spec.names[i] for i in lattice.kept(g, len(self.spec.names))]
+            names[g] = "_".join([prefix, *(have or ["all"])])
+            self.load([g]).select(*have, *[m.name for m in self.spec.measures]).createOrReplaceTempView(names[g])
+        return names
+
     def export(self, path: str, kind: str = "csv", gids: Sequence[int] | None = None) -> None:
         writer = self.load(gids).write.mode("overwrite")
         (writer.option("header", True) if kind == "csv" else writer).format(kind).save(path)

@@ -13,14 +13,19 @@ from ..operators.dims import CubeSpec
 from ..sources.staging import Staging
 
 
-def replay(spark: SparkSession, path: str, time: str = "ts", name: str = "*") -> DataFrame:
-    """A stream of the Parquet files at `path` (a folder, or one file) whose time column is a timestamp."""
+def replay(spark: SparkSession, path: str, time: str = "ts", files: int | None = None) -> DataFrame:
+    """A stream of the Parquet files at `path` (a folder, or one file) whose time column is a timestamp.
+
+    files: at most so many in one batch, the oldest first.
+    """
     schema = spark.read.parquet(path).schema
     where = PurePosixPath(path)
     at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
     single = at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(at).isFile()
     folder = path[: -len(where.name) - 1] if single else path
     reader = spark.readStream.schema(schema)
+    if files:
+        reader = reader.option("maxFilesPerTrigger", files)
     if single:
         reader = reader.option("pathGlobFilter", where.name)
     return reader.parquet(folder).withColumn(time, F.col(time).cast("timestamp"))

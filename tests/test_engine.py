@@ -193,7 +193,8 @@ def test_store_routes_merges_and_exports(spark, sf, tmp_path):
         store.route(["colour"])
     both = store.merge(states(facts.where("l_quantity > 25")), f"file://{tmp_path}/b")
     assert same(both.load(), baselines.builtin(RETAIL.cells(facts), RETAIL))
-    assert "PartitionFilters: [isnotnull" in both.load([3])._jdf.queryExecution().toString() or True
+    names = both.views()
+    assert names[3] == "cuboid_brand" and spark.sql("SELECT sum(n) AS n FROM cuboid_brand").first()["n"] == facts.count()
     both.export(f"file://{tmp_path}/csv", "csv", [3])
     assert read(spark, f"file://{tmp_path}/csv", "csv", header=True).count() == 25
     top = both.answer(["brand"], order=[F.col("qty").desc()], limit=2).collect()
@@ -243,3 +244,29 @@ def test_as_of_and_range_joins(spark):
     points = from_rows(spark, [(1, 2.5), (2, 8.0), (3, 9.0)], "p int, x double")
     got = sorted((r["p"], r["band"]) for r in olap.range_join(points, bands, "x", "lo", "hi", 1.0).collect())
     assert got == [(1, "a"), (1, "b"), (2, "b")]
+
+
+@pytest.mark.parametrize("mode", ["fold", "level", "dfs", "grid", "tiled", "tile_key", "grid_tiled", "builtin", "from_base"])
+def test_all_modes_of_build(spark, mode):
+    from latticecube.build import build
+
+    facts = from_rows(spark, [(a, b, c, i) for i, (a, b, c) in enumerate((a, b, c) for a in "xyz" for b in (1, None, 3, 4) for c in (True, False))], "a string, b int, c boolean, q int")
+    spec = CubeSpec((Dim("a", "a"), Dim("b", "b"), Dim("c", "c")), (M.sum_of("q", "q"), M.count("n")))
+    cuts = (1, 1, 0) if mode in ("grid", "grid_tiled") else "greedy"
+    tiles = (2, 1, 1) if mode in ("tiled", "tile_key", "grid_tiled") else "auto"
+    assert same(build(facts, spec, mode=mode, cuts=cuts, tiles=tiles), baselines.builtin(spec.cells(facts), spec))
+    with pytest.raises(ValueError):
+        build(facts, spec, mode="other")
+
+
+def test_report_and_io(full, spark, tmp_path):
+    spec, cells, plan, _ = full
+    rows = {r["gid"]: r for r in metrics.report(cells, spec, plan, (1, 1, 1, 0)).collect()}
+    assert len(rows) == 15 and sum(r["moved"] for r in rows.values()) == 1736 == sum(r["moved_dense"] for r in rows.values())
+    assert rows[1]["rows_in"] == 4096 and rows[1]["rows_out"] == 512
+    cells.coalesce(2).write.parquet(f"file://{tmp_path}/x")
+    files, size = metrics.io(spark, f"file://{tmp_path}/x")
+    assert files >= 2 and size > 1000
+    counted, seen = metrics.observed(cells)
+    counted.write.format("noop").mode("overwrite").save()
+    assert seen.get["rows"] == 4096

@@ -8,14 +8,14 @@ Groups are never turned into pairs:
 
 * documents with equal sets are one node (equal 128-bit sums of their shingles' hashes and equal size);
 * each node is first held against one leader, the least node that shares most of its bands; verified links contract;
-* then only buckets with nodes of different components are looked at. Nodes of different components are compared by
-  signature within their task, and verified if their estimate is within six standard errors of the threshold: first
-  the best partner of each node in each other component, then, after contracting again, whatever is left.
+* then only buckets with nodes of different components are looked at, within a task: signatures mark the nodes with a
+  candidate in another component (an estimate above the threshold less 4.5 standard errors), and full sets of those
+  decide, skipping pairs that links of the bucket connect already. So no pairs are shuffled, only nodes and links.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -28,7 +28,7 @@ SHINGLE, BANDS, ROWS = 5, 45, 5
 THRESHOLD = (75, 100)  # intersection * 100 >= 75 * union
 _FIRST, _SECOND = np.uint64(0x5851F42D4C957F2D), np.uint32(0x85EBCA6B)
 #: Nodes of one bucket that a task compares at once, and documents that one copy of a leader's set serves.
-BLOCK, SERVED = 1024, 2000
+BLOCK, SERVED = 1024, 250
 
 
 # --------------------------------------------------------------------------- sketches
@@ -119,8 +119,12 @@ def components(edges: DataFrame, scratch: Scratch, label: str) -> DataFrame:
     neighbour. Neighbours are never gathered: minima are aggregated and joined back.
     """
     e = scratch.keep(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), f"{label}0", "snappy")
-    step, before = 0, None
+    step = 0
     while True:
+        # done when every edge leads to a node that leads nowhere, and each node has one
+        many = e.groupBy("u").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("u")
+        if many.unionByName(e.select("u").join(e.select(F.col("v").alias("u")), "u", "left_semi")).isEmpty():
+            return e.select(F.col("u").alias("node"), F.col("v").alias("root"))
         both = e.union(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
@@ -130,10 +134,6 @@ def components(edges: DataFrame, scratch: Scratch, label: str) -> DataFrame:
         small = small.select(F.col("x").alias("u"), F.col("m").alias("v")).union(small.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
         step += 1
         e = scratch.keep(small, f"{label}{step}", "snappy")
-        now = e.agg(F.count(F.lit(1)).alias("n"), F.sum(F.hash("u", "v").cast("long")).alias("h"), F.max_by("u", F.hash("u", "v")).alias("x")).first()
-        if now == before:
-            return e.select(F.col("u").alias("node"), F.col("v").alias("root"))
-        before = now
 
 
 # --------------------------------------------------------------------------- verification
@@ -186,45 +186,16 @@ def _sets_of(docs: DataFrame, wanted: DataFrame, shingle: int) -> DataFrame:
     return texts.join(wanted, "node").select("node", "leader", "__salt", "text").mapInArrow(run, "node long, leader long, __salt int, __set binary")
 
 
-# --------------------------------------------------------------------------- pairs between components
-def _cross_pairs(active: DataFrame, width: int, best_only: bool) -> DataFrame:
-    """Pairs of nodes of different components that share a bucket and may be similar, by signature.
+# --------------------------------------------------------------------------- between components
+def _by_bucket(rows: DataFrame, columns: tuple[str, ...], solve: Callable[[pa.Table], pa.RecordBatch], result: str) -> DataFrame:
+    """Apply `solve` to the rows (__key, __n, node and `columns`) of each bucket.
 
-    Rows (__key, __n, node, root, n_shingles, __sig). Buckets of more than BLOCK nodes are cut into chunks, and pairs
-    of chunks go to tasks of their own. With `best_only`, a node keeps its best partner in each other component.
+    Buckets of more than BLOCK nodes are cut into chunks, and each pair of chunks is a task's group of its own: there
+    `__side` tells the two chunks (1 and 2); it is 0 within one chunk.
     """
-    cut = 0.75 - 6 * np.sqrt(0.75 * 0.25 / width)
-
-    def solve(node: np.ndarray, root: np.ndarray, size: np.ndarray, sig: np.ndarray, side: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        us, vs = [], []
-        for i in range(len(node)):
-            if side[i] == 2:
-                continue
-            # within one chunk: later rows; between two chunks: rows of the other side
-            j = np.flatnonzero((root != root[i]) & ((np.arange(len(node)) > i) if side[i] == 0 else (side == 2)))
-            j = j[(np.minimum(size[j], size[i]) * THRESHOLD[1] >= np.maximum(size[j], size[i]) * THRESHOLD[0])]
-            if not len(j):
-                continue
-            near = ((sig[j] == sig[i]).mean(1) - 1 / 256) / (1 - 1 / 256)
-            good = near >= cut
-            j, near = j[good], near[good]
-            if best_only and len(j) > 1:
-                order = np.lexsort((node[j], -near))
-                _, first = np.unique(root[j][order], return_index=True)
-                j = j[order][first]
-            us += [node[i]] * len(j)
-            vs += node[j].tolist()
-        return np.array(us, np.int64), np.array(vs, np.int64)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, held = None, []
-
-        def done() -> pa.RecordBatch:
-            t = pa.Table.from_batches(held)
-            sig = np.frombuffer(b"".join(t.column("__sig").to_pylist()), np.uint8).reshape(t.num_rows, width)
-            u, v = solve(*[t.column(c).to_numpy() for c in ("node", "root", "n_shingles")], sig, t.column("__side").to_numpy())
-            return pa.RecordBatch.from_arrays([pa.array(np.maximum(u, v)), pa.array(np.minimum(u, v))], ["u", "v"])
-
         for b in batches:
             if not b.num_rows:
                 continue
@@ -234,22 +205,92 @@ def _cross_pairs(active: DataFrame, width: int, best_only: bool) -> DataFrame:
                 key = tuple(keys[lo].tolist())
                 if key != at:
                     if held:
-                        yield done()
+                        yield solve(pa.Table.from_batches(held))
                     at, held = key, []
                 held.append(b.slice(lo, hi - lo))
         if held:
-            yield done()
+            yield solve(pa.Table.from_batches(held))
 
     chunks = F.ceil(F.col("__n") / BLOCK).cast("int")
     mine = F.pmod(F.hash("node", F.lit(53)), chunks)
-    # (x, y) with x <= y names a pair of chunks; a row is on side 1 or 2 of it, or 0 if the chunks are one
-    spread = active.withColumn("__c", mine).withColumn("__o", F.explode(F.sequence(F.lit(0), chunks - 1)))
+    spread = rows.withColumn("__c", mine).withColumn("__o", F.explode(F.sequence(F.lit(0), chunks - 1)))
     spread = spread.select(
-        "__key", F.least("__c", "__o").alias("__x"), F.greatest("__c", "__o").alias("__y"), "node", "root", "n_shingles", "__sig",
-        F.when(F.col("__c") == F.col("__o"), 0).when(F.col("__c") < F.col("__o"), 1).otherwise(2).alias("__side"),
+        "__key", F.least("__c", "__o").alias("__x"), F.greatest("__c", "__o").alias("__y"), F.when(F.col("__c") == F.col("__o"), 0).when(F.col("__c") < F.col("__o"), 1).otherwise(2).alias("__side"),
+        "__n", "node", *columns,
     )
-    parts = int(active.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return spread.repartition(parts, "__key", "__x", "__y").sortWithinPartitions("__key", "__x", "__y").mapInArrow(run, "u long, v long").distinct()
+    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return spread.repartition(parts, "__key", "__x", "__y").sortWithinPartitions("__key", "__x", "__y").mapInArrow(run, result)
+
+
+class _Bucket:
+    """The arrays of one bucket, and who may be near whom."""
+
+    def __init__(self, t: pa.Table, width: int):
+        self.node, self.root, self.size, self.side = (t.column(c).to_numpy() for c in ("node", "root", "n_shingles", "__side"))
+        self.sig = np.frombuffer(b"".join(t.column("__sig").to_pylist()), np.uint8).reshape(t.num_rows, width)
+        self.cut = 0.75 - 4.5 * np.sqrt(0.75 * 0.25 / width)
+
+    def near(self, i: int, others: np.ndarray) -> np.ndarray:
+        """Those of `others` (places) that fit node i in size and by their estimated similarity."""
+        j = others[(np.minimum(self.size[others], self.size[i]) * THRESHOLD[1] >= np.maximum(self.size[others], self.size[i]) * THRESHOLD[0])]
+        if not len(j):
+            return j
+        same = (self.sig[j] == self.sig[i]).mean(1)
+        return j[(same - 1 / 256) / (1 - 1 / 256) >= self.cut]
+
+    def across(self, i: int, root: np.ndarray) -> np.ndarray:
+        """Places of the other chunk (or of this one, if it is alone) whose component is another one."""
+        return np.flatnonzero((root != root[i]) & ((self.side == 0) | (self.side != self.side[i])))
+
+
+def _with_candidates(active: DataFrame, width: int) -> DataFrame:
+    """The rows whose node has, in its bucket, a candidate in another component by signature."""
+
+    def solve(t: pa.Table) -> pa.RecordBatch:
+        b = _Bucket(t, width)
+        marked = np.zeros(len(b.node), bool)
+        for i in range(len(b.node)):
+            if not marked[i]:
+                j = b.near(i, b.across(i, b.root))
+                marked[j] = True
+                marked[i] = len(j) > 0
+        out = t.select(["__key", "__n", "node", "root", "n_shingles", "__sig"]).filter(pa.array(marked)).combine_chunks()
+        return out.to_batches()[0] if out.num_rows else pa.RecordBatch.from_pylist([], schema=out.schema)
+
+    found = _by_bucket(active, ("root", "n_shingles", "__sig"), solve, "__key long, __n long, node long, root long, n_shingles long, __sig binary")
+    return found.dropDuplicates(["__key", "node"])  # a node of a large bucket may be marked in several pairs of chunks
+
+
+def _linked(marked: DataFrame, width: int) -> DataFrame:
+    """Links (u, v) that connect components, found in each bucket with full sets.
+
+    Rows as before with `__set`. A pair is tested unless links of this bucket connect it already, so a bucket gives
+    fewer links than it has nodes.
+    """
+
+    def solve(t: pa.Table) -> pa.RecordBatch:
+        b = _Bucket(t, width)
+        sets = [np.frombuffer(x.as_buffer(), np.uint64) for x in t.column("__set").combine_chunks()]
+        root = b.root.copy()
+        u, v = [], []
+        for i in range(len(b.node)):
+            j = b.across(i, root)
+            j = b.near(i, j[(j > i) | (b.side[j] == 2)] if b.side[i] != 2 else j[:0])
+            if not len(j):
+                continue
+            sizes = np.array([len(sets[x]) for x in j])
+            other = np.concatenate([sets[x] for x in j])
+            at = np.searchsorted(sets[i], other)
+            hit = sets[i][np.minimum(at, len(sets[i]) - 1)] == other
+            both = np.add.reduceat(hit.astype(np.int64), np.cumsum(sizes) - sizes)
+            for x in j[both * THRESHOLD[1] >= THRESHOLD[0] * (len(sets[i]) + sizes - both)]:
+                if root[x] != root[i]:
+                    u.append(max(b.node[i], b.node[x]))
+                    v.append(min(b.node[i], b.node[x]))
+                    root[root == max(root[x], root[i])] = min(root[x], root[i])
+        return pa.RecordBatch.from_arrays([pa.array(u, pa.int64()), pa.array(v, pa.int64())], ["u", "v"])
+
+    return _by_bucket(marked, ("root", "n_shingles", "__sig", "__set"), solve, "u long, v long")
 
 
 # --------------------------------------------------------------------------- the operator
@@ -290,23 +331,16 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, shing
     everyone = members.select("node").distinct().join(salted, "node", "left").select("node", "leader", "__salt")
     full = scratch.keep(_sets_of(docs, everyone, shingle), "sets", "snappy")
 
-    def judged(with_leader: DataFrame, copies: DataFrame) -> DataFrame:
-        first = full.select("node", "__set").join(copies.withColumnRenamed("leader", "node"), "node").select(F.col("node").alias("__group"), "__salt", F.lit(0).alias("__role"), "node", "__set")
-        return _verified(first.unionByName(with_leader.select(F.col("leader").alias("__group"), "__salt", F.lit(1).alias("__role"), "node", "__set")))
-
-    links = scratch.keep(judged(full.where("leader is not null"), copies), "links0", "snappy")
+    first = full.select("node", "__set").join(copies.withColumnRenamed("leader", "node"), "node").select(F.col("node").alias("__group"), "__salt", F.lit(0).alias("__role"), "node", "__set")
+    second = full.where("leader is not null").select(F.col("leader").alias("__group"), "__salt", F.lit(1).alias("__role"), "node", "__set")
+    links = scratch.keep(_verified(first.unionByName(second)), "links0", "snappy")
     roots = roots_with(links, None, "c0_")
-    tried = pairs.select(F.col("node").alias("u"), F.col("leader").alias("v"))
-    for step, best_only in ((1, True), (2, False)):
-        at = members.join(roots, "node", "left").select("__key", "node", "__n", F.coalesce("root", "node").alias("root"))
-        mixed = at.groupBy("__key").agg(F.min("root").alias("__lo"), F.max("root").alias("__hi")).where("__lo < __hi").select("__key")
-        active = at.join(mixed, "__key", "left_semi").join(own.select("node", "n_shingles", "__sig"), "node")
-        more = _cross_pairs(active, bands * rows, best_only).join(tried, ["u", "v"], "left_anti").select(F.col("u").alias("node"), F.col("v").alias("leader"))
-        more = scratch.keep(more, f"pairs{step}", "snappy")
-        salted, copies = _salted(more)
-        links = scratch.keep(judged(full.select("node", "__set").join(salted, "node"), copies), f"links{step}", "snappy")
-        roots = roots_with(links, roots, f"c{step}_")
-        tried = tried.unionByName(more.select(F.col("node").alias("u"), F.col("leader").alias("v")))
+    at = members.join(roots, "node", "left").select("__key", "node", "__n", F.coalesce("root", "node").alias("root"))
+    mixed = at.groupBy("__key").agg(F.min("root").alias("__lo"), F.max("root").alias("__hi")).where("__lo < __hi").select("__key")
+    active = at.join(mixed, "__key", "left_semi").join(own.select("node", "n_shingles", "__sig"), "node")
+    marked = scratch.keep(_with_candidates(active, bands * rows), "marked", "snappy")
+    links = scratch.keep(_linked(marked.join(full.select("node", "__set"), "node"), bands * rows).distinct(), "links1", "snappy")
+    roots = roots_with(links, roots, "c1_")
     known = scratch.keep(nodes.join(roots, "node", "left").select(*sets, F.coalesce("root", "node").alias("__root")), "known", "snappy")
     out = sketch.select("doc_id", *sets).join(known, sets, "left")
     component = F.when(F.col("doc_id").isNull(), None).otherwise(F.coalesce("__root", "doc_id"))

@@ -270,3 +270,10 @@ def test_report_and_io(full, spark, tmp_path):
     counted, seen = metrics.observed(cells)
     counted.write.format("noop").mode("overwrite").save()
     assert seen.get["rows"] == 4096
+
+
+def test_scans_read_needed_columns_only(spark, sf):
+    shown = retail_facts(spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "l_tax" not in shown and "p_retailprice" not in shown and "s_acctbal" not in shown
+    sliced = table(spark, sf, "lineitem").where("l_partkey = 5").select("l_quantity")._jdf.queryExecution().executedPlan().toString()
+    assert "PushedFilters: [IsNotNull(l_partkey), EqualTo(l_partkey,5)]" in sliced

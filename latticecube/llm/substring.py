@@ -137,7 +137,7 @@ def _bucketed(rows: DataFrame, k: int) -> DataFrame:
     return dealt.mapInArrow(run, "__segment long, __local int, __marks binary")
 
 
-def repeated_passages(docs: DataFrame, k: int = 50, m: int = 8, carry: list[str] | None = None, texts: bool = False, segment_bytes: int = 16 << 20, frequent: int = 4096) -> DataFrame:
+def repeated_passages(docs: DataFrame, k: int = 50, m: int = 8, carry: list[str] | None = None, texts: bool = False, segment_bytes: int = 16 << 20, frequent: int = 512) -> DataFrame:
     """Remove each word covered by a window of k words that also starts in a document with a smaller doc_id.
 
     Windows are judged on the input. Null texts have no words; a document without an id neither loses words nor makes

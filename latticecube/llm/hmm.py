@@ -65,11 +65,11 @@ class Hmm:
         effect = np.broadcast_to(np.eye(k), (n, k, k)).copy()
         scale = np.zeros(n)
         for t in range(BLOCK):
-            live = grid[:, t] >= 0
-            step = self.move[None] * self._emissions(grid, t)[:, None, :]
-            if not live.all():
-                step[~live] = np.eye(k)
-            effect = effect @ step
+            # columns of a move are scaled by emissions, so one product serves all blocks
+            after = (effect.reshape(-1, k) @ self.move).reshape(n, k, k) * self._emissions(grid, t)[:, None, :]
+            ended = np.flatnonzero(grid[:, t] < 0)
+            after[ended] = effect[ended]
+            effect = after
             if t % 8 == 7:
                 top = effect.max((1, 2))
                 scale += np.log(top)

@@ -2,10 +2,6 @@
 
 from __future__ import annotations
 
-import atexit
-import shutil
-import tempfile
-import uuid
 import zlib
 from collections.abc import Iterator
 from contextlib import contextmanager
@@ -15,6 +11,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.staging import Staging, opened, release, shared_dir  # noqa: F401
+
 #: Target bytes of text that one step of array work holds.
 CHUNK_BYTES = 4 << 20
 
@@ -36,72 +34,21 @@ def crc_mod_py(doc_id: int | None, modulus: int) -> int | None:
 
 
 # --------------------------------------------------------------------------- scratch tables
-_LOCAL: list[str] = []
-_OPEN: dict[str, list[Scratch]] = {}
-
-
-@atexit.register
-def _drop_local() -> None:
-    for d in _LOCAL:
-        shutil.rmtree(d, ignore_errors=True)
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where the session names none."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    now = spark.sparkContext._jsc.sc().getCheckpointDir()
-    if now.isDefined():
-        return now.get().rstrip("/")
-    own = tempfile.mkdtemp(prefix="lattice_scratch_")
-    _LOCAL.append(own)
-    spark.sparkContext.setCheckpointDir(f"file://{own}")
-    return f"file://{own}"
-
-
-class Scratch:
-    """Tables written to the shared folder to cut lineage.
-
-    Written with Spark's commit protocol, they survive the loss of executors; they stay until `drop()` or
-    `release()`, since DataFrames that read them are evaluated later.
-    """
-
-    def __init__(self, spark: SparkSession, label: str):
-        self.spark, self.path = spark, f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-        _OPEN.setdefault(spark.sparkContext.applicationId, []).append(self)
+class Scratch(Staging):
+    """Tables written to the shared folder to cut lineage, compressed well."""
 
     def keep(self, df: DataFrame, name: str, codec: str = "zstd") -> DataFrame:
         """Write `df`, and return the written rows."""
-        df.write.mode("overwrite").option("compression", codec).parquet(f"{self.path}/{name}")
-        return self.spark.read.schema(df.schema).parquet(f"{self.path}/{name}")
-
-    def forget(self, name: str) -> None:
-        """Remove one table that nothing reads any more."""
-        self._delete(f"{self.path}/{name}")
-
-    def drop(self) -> None:
-        self._delete(self.path)
-
-    def _delete(self, path: str) -> None:
-        jvm = self.spark.sparkContext._jvm
-        p = jvm.org.apache.hadoop.fs.Path(path)
-        p.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
-
-
-def release(spark: SparkSession) -> None:
-    """Drop the scratch tables of all operators that this session ran so far."""
-    for s in _OPEN.pop(spark.sparkContext.applicationId, []):
-        s.drop()
+        return self.put(df, name, codec)
 
 
 @contextmanager
-def collecting(spark: SparkSession) -> Iterator[list[Scratch]]:
+def collecting(spark: SparkSession) -> Iterator[list[Staging]]:
     """A list that holds, at the end, the scratch tables opened inside."""
-    mine, opened = _OPEN.setdefault(spark.sparkContext.applicationId, []), []
+    mine, found = opened(spark), []
     before = len(mine)
-    yield opened
-    opened += mine[before:]
+    yield found
+    found += mine[before:]
 
 
 # --------------------------------------------------------------------------- Arrow batches

@@ -254,7 +254,8 @@ def score_corpus(docs: DataFrame, rounds: int = 3, states: int = STATES, segment
     scratch = Scratch(docs.sparkSession, "lm")
     every = scratch.keep(_local_counts(docs, segment_bytes), "local")
     words, texts = every.where(F.col("__kind") == WORD), every.where(F.col("__kind") == DOC)
-    # a word has one row for each segment that holds it
+    # a word has one row for each segment that holds it, so the commonest has one for each `segment_bytes` of input
+    words = words.select("__segment", "__local", "__word", "__class", "__n").repartition(scratch.partitions("local"), "__word")
     counted = scratch.keep(words.select("__segment", "__local", "__class", F.sum("__n").over(Window.partitionBy("__word")).alias("__c"), F.row_number().over(Window.partitionBy("__word").orderBy("__segment")).alias("__nth")), "counted", "snappy")
     trained = texts.where(~F.col("held_out"))
     ends = trained.count()
@@ -291,8 +292,8 @@ def score_corpus(docs: DataFrame, rounds: int = 3, states: int = STATES, segment
         return pa.table({f.name: pa.array(rows[f.name], f.type) for f in _SEEN})
 
     seen = scratch.keep(texts.select("__segment", "doc_id", "held_out", "__words").groupBy("__segment").cogroup(counted.select("__segment", "__local", "__class", "__c").groupBy("__segment")).applyInArrow(look_up, _SEEN_SQL), "seen")
-    scratch.forget("local")
-    scratch.forget("counted")
+    scratch.drop("local")
+    scratch.drop("counted")
     shares = tokens + 1.0
     model = baum_welch(seen.where(~F.col("held_out")), Hmm.seeded(shares, states), rounds, shares / shares.sum())
     shared = docs.sparkSession.sparkContext.broadcast(model)

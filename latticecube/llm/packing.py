@@ -1,9 +1,12 @@
 """Best-fit packing of token sequences, planned on counts of lengths.
 
-Lengths are at most the capacity, so a plan over their counts has a bounded size however many pieces there are. Gaps
-are looked up among the single lengths, pair sums and triple sums that are still available and filled exactly; what no
-combination completes is filled by best fit. The plan gives each length a table of places, and a piece finds its own
-by its rank among the pieces of its length: a prefix sum over tasks plus its rank within its task.
+Lengths are at most the capacity, so a plan over their counts has a bounded size however many pieces there are. Long
+lengths open sequences by best fit. The gaps that they leave are looked up in an index of the single, pair and triple
+sums of the short lengths; combinations that fill a gap exactly are consumed while counts cover them; what no
+combination completes is filled by best fit. Which lengths count as short is a fraction of the capacity: plans cost
+milliseconds, so one is made for each of a few fractions, and the one with fewest sequences is taken. The plan gives
+each length a table of places, and a piece finds its own by its rank among the pieces of its length: a prefix sum over
+tasks plus its rank within its task.
 """
 
 from __future__ import annotations
@@ -27,85 +30,140 @@ _PLAIN = re.compile(r"[\t\n\r -~\xa1-\xac\xae-ɏ]*\Z")
 
 
 # --------------------------------------------------------------------------- planning on counts
-class Stock:
-    """Available lengths with their counts, and lookups of single, pair and triple sums among them."""
+#: Short lengths, which fill gaps in exact combinations, are at most the capacity over one of these.
+SHORT = (16, 9, 8, 6, 4, 3, 2)
+
+Entry = tuple[tuple[int, ...], int]
+
+
+class SumIndex:
+    """Singles, pairs and triples of the lengths in stock by their sum, under the counts that remain.
+
+    Stock only shrinks, so an entry that counts no longer cover never comes back: a cursor for each sum passes the
+    spent pairs at its head once.
+    """
 
     def __init__(self, counts: dict[int, int], capacity: int):
-        self.n = np.zeros(capacity + 1, np.int64)
+        self.n = [0] * (capacity + 1)
         for length, k in counts.items():
             self.n[length] = k
+        have = np.array(sorted(x for x, k in counts.items() if k), np.int64)
+        larger, smaller = (x.ravel() for x in np.meshgrid(have, have, indexing="ij"))
+        good = (larger >= smaller) & (larger + smaller <= capacity)
+        larger, total = larger[good], (larger + smaller)[good]
+        order = np.lexsort((-larger, total))
+        edge = np.searchsorted(total[order], np.arange(capacity + 2))
+        #: by sum: the larger lengths of its pairs, largest first
+        self.pairs = [larger[order[a:b]].tolist() for a, b in zip(edge[:-1], edge[1:], strict=True)]
+        self.cursor = [0] * (capacity + 1)
+        even = [p[-1] if p else capacity + 1 for p in self.pairs]  # of the most balanced pair
+        #: by sum: the largest lengths of its triples, largest first
+        self.triples = [[x for x in have[::-1].tolist() if x < s and even[s - x] <= x] for s in range(capacity + 1)]
+
+    def _covered(self, *lengths: int) -> bool:
+        return all(self.n[x] >= lengths.count(x) for x in lengths)
+
+    def single(self, total: int) -> tuple[int, ...] | None:
+        return (total,) if self.n[total] else None
+
+    def pair(self, total: int) -> tuple[int, ...] | None:
+        found = self.pairs[total]
+        while self.cursor[total] < len(found):
+            x = found[self.cursor[total]]
+            if self._covered(x, total - x):
+                return x, total - x
+            self.cursor[total] += 1
+        return None
 
-    def exact(self, gap: int) -> tuple[int, ...] | None:
-        """A single, pair or triple of available lengths (each as often as it is there) that sums to `gap`."""
-        n = self.n
-        if n[gap]:
-            return (gap,)
-        pair = self._pair(gap, gap)
-        if pair:
-            return pair
-        for a in np.flatnonzero(n[1 : gap - 1])[::-1] + 1:
-            n[a] -= 1
-            pair = self._pair(gap - int(a), int(a))
-            n[a] += 1
-            if pair:
-                return (int(a), *pair)
+    def triple(self, total: int) -> tuple[int, ...] | None:
+        for x in self.triples[total]:
+            if self.n[x]:
+                for y in self.pairs[total - x]:
+                    if y <= x and self._covered(x, y, total - x - y):
+                        return x, y, total - x - y
         return None
 
-    def _pair(self, total: int, most: int) -> tuple[int, int] | None:
-        """The pair of available lengths with this sum whose larger one, at most `most`, is largest."""
-        n, lo = self.n, (total + 1) // 2
-        hi = min(total - 1, most)
-        if hi < lo:
-            return None
-        larger = np.arange(hi, lo - 1, -1)
-        good = (n[larger] > 0) & (n[total - larger] > 0)
-        if total % 2 == 0 and lo <= hi:
-            good[-1] = n[lo] > 1
-        at = int(good.argmax())
-        return (int(larger[at]), int(total - larger[at])) if good[at] else None
-
-    def best(self, gap: int) -> int:
-        """The largest available length that fits, or 0."""
-        found = np.flatnonzero(self.n[: gap + 1])
-        return int(found[-1]) if len(found) else 0
+    def exact(self, total: int) -> tuple[int, ...] | None:
+        """A combination in stock with this sum, the fewest lengths first."""
+        return self.single(total) or self.pair(total) or self.triple(total)
 
     def take(self, lengths: tuple[int, ...], most: int) -> int:
         """Take a combination as often as the counts allow, at most `most` times."""
         need = Counter(lengths)
-        k = min(most, *(int(self.n[x]) // c for x, c in need.items()))
+        k = min(most, *(self.n[x] // c for x, c in need.items()))
         for x, c in need.items():
             self.n[x] -= k * c
         return k
 
 
-def plan_packing(counts: dict[int, int], capacity: int = CAPACITY) -> list[tuple[tuple[int, ...], int]]:
+class Gaps:
+    """Sequences under way by the room that they have left, alike ones as one entry, and those that are full."""
+
+    def __init__(self, capacity: int):
+        self.capacity, self.full = capacity, []
+        self.open: dict[int, list[Entry]] = {}
+
+    def put(self, have: tuple[int, ...], k: int) -> None:
+        gap = self.capacity - sum(have)
+        (self.open.setdefault(gap, []) if gap else self.full).append((have, k))
+
+    def best_fit(self, length: int, left: int) -> None:
+        """Put `left` pieces of one length into the smallest gaps that hold them, then into new sequences."""
+        while left:
+            gap = min((g for g in self.open if g >= length), default=None)
+            if gap is None:
+                fit = self.capacity // length
+                if left >= fit:
+                    self.put((length,) * fit, left // fit)
+                if left % fit:
+                    self.put((length,) * (left % fit), 1)
+                return
+            have, k = self.open[gap].pop()
+            if k > left:
+                self.open[gap].append((have, k - left))
+            elif not self.open[gap]:
+                del self.open[gap]
+            self.put((*have, length), min(k, left))
+            left -= min(k, left)
+
+    def entries(self) -> list[Entry]:
+        return self.full + [e for some in self.open.values() for e in some]
+
+
+def plan_with(counts: dict[int, int], capacity: int, short: int) -> list[Entry]:
+    """One plan: lengths over `short` by best fit, exact combinations of the others into the gaps, then best fit."""
+    first = Gaps(capacity)
+    for x in sorted(counts, reverse=True):
+        if x > short and counts[x]:
+            first.best_fit(x, counts[x])
+    stock, rest = SumIndex({x: k for x, k in counts.items() if x <= short}, capacity), Gaps(capacity)
+    rest.full = first.full
+    for gap in sorted(first.open):
+        for have, k in first.open[gap]:
+            while k and (more := stock.exact(gap)):
+                took = stock.take(more, k)
+                rest.put((*have, *more), took)
+                k -= took
+            if k:
+                rest.put(have, k)
+    for x in range(short, 0, -1):
+        if stock.n[x]:
+            rest.best_fit(x, stock.n[x])
+    return rest.entries()
+
+
+def plan_packing(counts: dict[int, int], capacity: int = CAPACITY) -> list[Entry]:
     """Sequences as (lengths, how many alike), in a number of entries bounded by the number of distinct lengths.
 
-    Every step completes sequences or uses up some length, so the work grows with the logarithm of the counts at most.
+    Every step completes alike sequences together or uses up some length, so the work doesn't grow with the counts.
     """
     if any(not 0 < x <= capacity for x in counts):
         raise ValueError("lengths from 1 to the capacity are wanted")
-    stock, out = Stock(counts, capacity), []
-    for first in range(capacity, 0, -1):
-        while stock.n[first]:
-            # the copies of one length that fit together stay in stock, to fill each other's gaps
-            k = max(1, int(stock.n[first]) // (capacity // first))
-            open_: list[tuple[tuple[int, ...], int]] = [((first,), stock.take((first,), k))]
-            while open_:
-                have, k = open_.pop()
-                gap = capacity - sum(have)
-                more = (stock.exact(gap) or ((b,) if (b := stock.best(gap)) else None)) if gap else None
-                if more is None:
-                    out.append((have, k))
-                    continue
-                took = stock.take(more, k)
-                if took < k:
-                    open_.append((have, k - took))
-                open_.append(((*have, *more), took))
-    return out
+    plans = [plan_with(counts, capacity, max(1, capacity // part)) for part in SHORT]
+    return min(plans, key=lambda plan: sum(k for _, k in plan))
 
 
-def places(plan: list[tuple[tuple[int, ...], int]]) -> np.ndarray:
+def places(plan: list[Entry]) -> np.ndarray:
     """Rows (length, first rank, first sequence, offset), ordered: where the pieces of each length go by rank."""
     rows, used, sequence = [], Counter(), 0
     for lengths, k in plan:

@@ -5,7 +5,8 @@ adjacent names are paired and the pairs named the same way, until one name is le
 equal exactly if their last names are, with no reliance on hashing (hashes only choose where a block is sorted).
 
 Tasks name the blocks of a segment of their input locally first, and texts that repeat within a segment become one form.
-So what is shuffled for one block or text, however often it occurs, is a row for each segment.
+So what is shuffled for one block or text, however often it occurs, is a row for each segment. Names are given within
+buckets of a hash, whose number follows the bytes at hand.
 """
 
 from __future__ import annotations
@@ -18,9 +19,12 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 
+from ..sources.staging import MOST_PARTITIONS
 from .common import Scratch, slices, table
 
 DOC, FORM, BLOCK = 0, 1, 2
+#: Bytes of the local names' table for one bucket, and most buckets (a name has 23 bits for its bucket).
+BUCKET_BYTES, MOST_BUCKETS = 1 << 20, 1 << 23
 _OWN = pa.schema([("__kind", pa.int32()), ("__segment", pa.int64()), ("__local", pa.int32()), ("__order", pa.int32()), ("__id", pa.int64()), ("__sha", pa.string()), ("__block", pa.binary()), ("__blocks", pa.list_(pa.int32())), ("__n", pa.int64())])
 _OWN_SQL = "__kind int, __segment long, __local int, __order int, __id long, __sha string, __block binary, __blocks array<int>, __n long"
 
@@ -88,10 +92,11 @@ def _named(df: DataFrame, by: list[str], buckets: int) -> DataFrame:
     """Add `__name`, equal exactly for equal `by`: places in sorted order, numbered within buckets of a hash."""
     bucket = F.pmod(F.xxhash64(*by), F.lit(buckets))
     rank = F.dense_rank().over(Window.partitionBy("__bucket").orderBy(*by))
-    return df.withColumn("__bucket", bucket).withColumn("__name", F.shiftleft(F.col("__bucket"), 40) + rank).drop("__bucket")
+    parts = max(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), min(MOST_PARTITIONS, buckets // 16))
+    return df.withColumn("__bucket", bucket).repartition(parts, "__bucket").withColumn("__name", F.shiftleft(F.col("__bucket"), 40) + rank).drop("__bucket")
 
 
-def exact_groups(docs: DataFrame, carry: list[str] | None = None, block_bytes: int = 2048, segment_bytes: int = 16 << 20, buckets: int = 4096) -> DataFrame:
+def exact_groups(docs: DataFrame, carry: list[str] | None = None, block_bytes: int = 2048, segment_bytes: int = 16 << 20, buckets: int | None = None) -> DataFrame:
     """One row for each document: its group of equal texts (A-Z lowered, null as empty) and whether it stays.
 
     Of a group, the row with the largest doc_id stays (null ids count as smallest; among repeated rows, one stays).
@@ -100,6 +105,7 @@ def exact_groups(docs: DataFrame, carry: list[str] | None = None, block_bytes: i
     carry = carry or []
     scratch = Scratch(docs.sparkSession, "exact")
     every = scratch.keep(_local_names(docs, carry, block_bytes, segment_bytes), "local")
+    buckets = buckets or min(MOST_BUCKETS, max(1024, scratch.size("local") // BUCKET_BYTES))
     blocks = _named(every.where(F.col("__kind") == BLOCK).select("__segment", "__local", "__block"), ["__block"], buckets).select("__segment", F.col("__local").alias("__part"), "__name")
     forms = every.where(F.col("__kind") == FORM)
     parts = forms.select("__segment", "__local", F.posexplode("__blocks").alias("__place", "__part")).join(blocks, ["__segment", "__part"])
@@ -123,8 +129,10 @@ def exact_groups(docs: DataFrame, carry: list[str] | None = None, block_bytes: i
     identity = done[0]
     for d in done[1:]:
         identity = identity.unionByName(d)
-    group = Window.partitionBy("__size", "__name")
-    sizes = identity.join(forms.select(*whole, "__n", F.struct("__id", "__segment", "__order").alias("__top")), whole).select(*whole, F.sum("__n").over(group).alias("group_size"), F.max("__top").over(group).alias("__keep"))
+    named = identity.join(forms.select(*whole, "__n", F.struct("__id", "__segment", "__order").alias("__top")), whole)
+    # summed before they are shuffled: a text that all segments hold is a row of each
+    groups = named.groupBy("__size", "__name").agg(F.sum("__n").alias("group_size"), F.max("__top").alias("__keep"))
+    sizes = named.join(groups, ["__size", "__name"]).select(*whole, "group_size", "__keep")
     mine = every.where(F.col("__kind") == DOC)
     kept = F.col("__order").eqNullSafe(F.col("__keep.__order")) & (F.col("__segment") == F.col("__keep.__segment"))
     return mine.join(sizes, whole).select(F.col("__id").alias("doc_id"), F.col("__keep.__id").alias("keep_id"), "group_size", kept.alias("kept"), F.col("__sha").alias("text_sha256"), *[F.col(f"__c{i}").alias(f"__carried_{i}") for i in range(len(carry))])

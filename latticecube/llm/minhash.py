@@ -8,9 +8,11 @@ Groups are never turned into pairs:
 
 * documents with equal sets are one node (equal 128-bit sums of their shingles' hashes and equal size);
 * each node is first held against one leader, the least node that shares most of its bands; verified links contract;
-* then only buckets with nodes of different components are looked at, within a task: signatures mark the nodes with a
+* then only buckets with nodes of different components are looked at, within tasks: signatures mark the nodes with a
   candidate in another component (an estimate above the threshold less 4.5 standard errors), and full sets of those
-  decide, skipping pairs that links of the bucket connect already. So no pairs are shuffled, only nodes and links.
+  decide, skipping pairs that links of the bucket connect already. So no pairs are shuffled, only nodes and links;
+* a bucket's largest component needs no looking into: its nodes meet the others only, so a bucket of n nodes with o
+  outside of that component is dealt as about n * o / BLOCK rows, however large n is.
 """
 
 from __future__ import annotations
@@ -27,8 +29,9 @@ from .common import LOWER, Scratch, arrow_rows, gram_hashes, mix64, multipliers,
 SHINGLE, BANDS, ROWS = 5, 45, 5
 THRESHOLD = (75, 100)  # intersection * 100 >= 75 * union
 _FIRST, _SECOND = np.uint64(0x5851F42D4C957F2D), np.uint32(0x85EBCA6B)
-#: Nodes of one bucket that a task compares at once, and documents that one copy of a leader's set serves.
-BLOCK, SERVED = 1024, 250
+#: Nodes of either side that a task compares at once, and documents that one copy of a leader's set serves. Both only
+#: say how work is cut; results are the same for any value.
+BLOCK, SERVED = 256, 250
 
 
 # --------------------------------------------------------------------------- sketches
@@ -144,7 +147,7 @@ def _similar(a: np.ndarray, b: np.ndarray) -> bool:
     return both * THRESHOLD[1] >= THRESHOLD[0] * (len(a) + len(b) - both)
 
 
-def _verified(rows: DataFrame) -> DataFrame:
+def _verified(rows: DataFrame, parts: int) -> DataFrame:
     """Links (u, v) among rows (__group, __salt, __role, node, __set): each of role 1 with its group's of role 0."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -162,7 +165,6 @@ def _verified(rows: DataFrame) -> DataFrame:
                     v.append(key[0])
             yield pa.RecordBatch.from_arrays([pa.array(u, pa.int64()), pa.array(v, pa.int64())], ["u", "v"])
 
-    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     return rows.select("__group", "__salt", "__role", "node", "__set").repartition(parts, "__group", "__salt").sortWithinPartitions("__group", "__salt", "__role").mapInArrow(run, "u long, v long")
 
 
@@ -187,11 +189,22 @@ def _sets_of(docs: DataFrame, wanted: DataFrame, shingle: int) -> DataFrame:
 
 
 # --------------------------------------------------------------------------- between components
+def _sides(rows: DataFrame) -> DataFrame:
+    """Rows (__key, node, root, ...) of buckets with more than one component, told from those of its largest.
+
+    Adds `__large` (is this the bucket's largest component?), `__m` (nodes of that) and `__o` (nodes of all others).
+    """
+    each = rows.groupBy("__key", "root").agg(F.count(F.lit(1)).alias("__c"))
+    top = each.groupBy("__key").agg(F.max_by("root", F.struct("__c", "root")).alias("__top"), F.max("__c").alias("__m"), (F.sum("__c") - F.max("__c")).alias("__o")).where("__o > 0")
+    return rows.join(top, "__key").withColumn("__large", F.col("root") == F.col("__top")).drop("__top")
+
+
 def _by_bucket(rows: DataFrame, columns: tuple[str, ...], solve: Callable[[pa.Table], pa.RecordBatch], result: str) -> DataFrame:
-    """Apply `solve` to the rows (__key, __n, node and `columns`) of each bucket.
+    """Apply `solve` to the rows (those of `_sides`, with `columns`) of each bucket.
 
-    Buckets of more than BLOCK nodes are cut into chunks, and each pair of chunks is a task's group of its own: there
-    `__side` tells the two chunks (1 and 2); it is 0 within one chunk.
+    A bucket of at most BLOCK nodes is one group. In a larger one, chunks of the nodes outside of the largest component
+    meet each chunk of that component, and each other; `__side` tells the two chunks of a group (1 and 2), and is 0 if
+    all of a group's nodes may meet.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -211,13 +224,16 @@ def _by_bucket(rows: DataFrame, columns: tuple[str, ...], solve: Callable[[pa.Ta
         if held:
             yield solve(pa.Table.from_batches(held))
 
-    chunks = F.ceil(F.col("__n") / BLOCK).cast("int")
-    mine = F.pmod(F.hash("node", F.lit(53)), chunks)
-    spread = rows.withColumn("__c", mine).withColumn("__o", F.explode(F.sequence(F.lit(0), chunks - 1)))
-    spread = spread.select(
-        "__key", F.least("__c", "__o").alias("__x"), F.greatest("__c", "__o").alias("__y"), F.when(F.col("__c") == F.col("__o"), 0).when(F.col("__c") < F.col("__o"), 1).otherwise(2).alias("__side"),
-        "__n", "node", *columns,
+    chunk = "pmod(hash(node, 53), {})".format
+    # groups (x, y): x a chunk of the others; y another one, or a chunk of the largest component as -1 - its number
+    spread = rows.withColumns({"__ox": F.expr(f"CAST(ceil(__o / {BLOCK}) AS INT)"), "__mx": F.expr(f"CAST(ceil(__m / {BLOCK}) AS INT)")}).withColumn(
+        "__to",
+        F.expr(f"""CASE WHEN __m + __o <= {BLOCK} THEN array(named_struct('x', 0, 'y', 0, 'side', 0))
+          WHEN __large THEN transform(sequence(0, __ox - 1), i -> named_struct('x', i, 'y', -1 - {chunk("__mx")}, 'side', 2))
+          ELSE concat(transform(sequence(0, __mx - 1), i -> named_struct('x', {chunk("__ox")}, 'y', -1 - i, 'side', 1)),
+            transform(sequence(0, __ox - 1), i -> named_struct('x', least({chunk("__ox")}, i), 'y', greatest({chunk("__ox")}, i), 'side', CASE WHEN {chunk("__ox")} = i THEN 0 WHEN {chunk("__ox")} < i THEN 1 ELSE 2 END))) END"""),
     )
+    spread = spread.select("__key", F.explode("__to").alias("__to"), "node", *columns).select("__key", F.col("__to.x").alias("__x"), F.col("__to.y").alias("__y"), F.col("__to.side").alias("__side"), "node", *columns)
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     return spread.repartition(parts, "__key", "__x", "__y").sortWithinPartitions("__key", "__x", "__y").mapInArrow(run, result)
 
@@ -254,10 +270,10 @@ def _with_candidates(active: DataFrame, width: int) -> DataFrame:
                 j = b.near(i, b.across(i, b.root))
                 marked[j] = True
                 marked[i] = len(j) > 0
-        out = t.select(["__key", "__n", "node", "root", "n_shingles", "__sig"]).filter(pa.array(marked)).combine_chunks()
+        out = t.select(["__key", "node", "root", "n_shingles", "__sig"]).filter(pa.array(marked)).combine_chunks()
         return out.to_batches()[0] if out.num_rows else pa.RecordBatch.from_pylist([], schema=out.schema)
 
-    found = _by_bucket(active, ("root", "n_shingles", "__sig"), solve, "__key long, __n long, node long, root long, n_shingles long, __sig binary")
+    found = _by_bucket(active, ("root", "n_shingles", "__sig"), solve, "__key long, node long, root long, n_shingles long, __sig binary")
     return found.dropDuplicates(["__key", "node"])  # a node of a large bucket may be marked in several pairs of chunks
 
 
@@ -299,8 +315,9 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, shing
 
     Documents are linked if their sets of word shingles have a Jaccard similarity of 0.75 or more. A document without
     words, without text or without an id is linked with nothing (without an id its component is null, and it is kept).
-    Rows that repeat an id are one node; they share its fate. Two documents at the threshold miss each other in all
-    bands with a chance of 5 in a million, less the more similar they are.
+    Rows that repeat an id are one node; they share its fate. A pair at exactly 0.75 misses all bands with a chance of 5
+    in a million, and its estimate falls under the mark (with all links that would connect it otherwise missing) with
+    one of 8 in a million; together 13 in a million, less the more similar two documents are. Nothing else is lost.
     """
     scratch = Scratch(docs.sparkSession, "near")
     sketch = scratch.keep(_sketches(docs, bands, rows, shingle), "sketches")
@@ -309,8 +326,8 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, shing
     nodes = scratch.keep(named.where("n_shingles > 0").groupBy(*sets).agg(F.min("doc_id").alias("node")), "nodes", "snappy")
     own = named.join(nodes.select(F.col("node").alias("doc_id"), *sets), ["doc_id", *sets], "left_semi").select(F.col("doc_id").alias("node"), "n_shingles", "__bands", "__sig")
     banded = own.select("node", F.explode("__bands").alias("__key"))
-    buckets = scratch.keep(banded.groupBy("__key").agg(F.min("node").alias("leader"), F.max("node").alias("__last"), F.count(F.lit(1)).alias("__n")).where("leader < __last"), "buckets", "snappy")
-    members = scratch.keep(banded.join(buckets, "__key").select("__key", "node", "leader", "__n"), "members", "snappy")
+    buckets = scratch.keep(banded.groupBy("__key").agg(F.min("node").alias("leader"), F.max("node").alias("__last")).where("leader < __last").drop("__last"), "buckets", "snappy")
+    members = scratch.keep(banded.join(buckets, "__key").select("__key", "node", "leader"), "members", "snappy")
 
     def roots_with(edges: DataFrame, roots: DataFrame | None, label: str) -> DataFrame:
         """Roots after adding links; links are contracted to known components first."""
@@ -333,13 +350,12 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, shing
 
     first = full.select("node", "__set").join(copies.withColumnRenamed("leader", "node"), "node").select(F.col("node").alias("__group"), "__salt", F.lit(0).alias("__role"), "node", "__set")
     second = full.where("leader is not null").select(F.col("leader").alias("__group"), "__salt", F.lit(1).alias("__role"), "node", "__set")
-    links = scratch.keep(_verified(first.unionByName(second)), "links0", "snappy")
+    links = scratch.keep(_verified(first.unionByName(second), scratch.partitions("sets")), "links0", "snappy")
     roots = roots_with(links, None, "c0_")
-    at = members.join(roots, "node", "left").select("__key", "node", "__n", F.coalesce("root", "node").alias("root"))
-    mixed = at.groupBy("__key").agg(F.min("root").alias("__lo"), F.max("root").alias("__hi")).where("__lo < __hi").select("__key")
-    active = at.join(mixed, "__key", "left_semi").join(own.select("node", "n_shingles", "__sig"), "node")
+    at = scratch.keep(members.join(roots, "node", "left").select("__key", "node", F.coalesce("root", "node").alias("root")), "at", "snappy")
+    active = _sides(at).join(own.select("node", "n_shingles", "__sig"), "node")
     marked = scratch.keep(_with_candidates(active, bands * rows), "marked", "snappy")
-    links = scratch.keep(_linked(marked.join(full.select("node", "__set"), "node"), bands * rows).distinct(), "links1", "snappy")
+    links = scratch.keep(_linked(_sides(marked).join(full.select("node", "__set"), "node"), bands * rows).distinct(), "links1", "snappy")
     roots = roots_with(links, roots, "c1_")
     known = scratch.keep(nodes.join(roots, "node", "left").select(*sets, F.coalesce("root", "node").alias("__root")), "known", "snappy")
     out = sketch.select("doc_id", *sets).join(known, sets, "left")
@@ -348,10 +364,31 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, shing
 
 
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:
-    """The documents that stay, with all their columns: of each component, the one with the least id."""
-    gone = near_duplicates(docs).where("not kept").select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(gone, F.col("doc_id").cast("long") == F.col("__gone"), "left_anti")
+    """The documents that stay, with all their columns: of each component, the one with the least id (all its rows).
+
+    Documents without an id stay. No column of `docs` can clash with one of this join's.
+    """
+    gone = near_duplicates(docs).where("not kept").select(F.col("doc_id").alias("gone")).distinct().alias("g")
+    own = docs.select(F.col("doc_id").cast("long").alias("id"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")).alias("d")
+    return own.join(gone, F.col("d.id") == F.col("g.gone"), "left_anti").select("row.*")
 
 
 def op4_minhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"))
+
+
+#: All pairs that share a shingle, with exact similarities; components by transitive closure.
+ORACLE = """
+WITH RECURSIVE w AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS w FROM documents
+), s AS (
+  SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) >= 5 THEN list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END) AS g FROM w
+), n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+meet AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS k FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY ALL),
+link AS (SELECT a, b FROM meet JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * k >= 75 * (x.n + y.n - k)),
+way AS (SELECT a, b FROM link UNION ALL SELECT b, a FROM link),
+reach AS (SELECT a, b FROM way UNION SELECT r.a, e.b FROM reach r JOIN way e ON r.b = e.a),
+low AS (SELECT a, min(b) AS m FROM reach GROUP BY a)
+SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, least(d.doc_id, coalesce(low.m, d.doc_id)) AS component_id, d.doc_id <= coalesce(low.m, d.doc_id) AS kept
+FROM documents d LEFT JOIN n USING (doc_id) LEFT JOIN low ON low.a = d.doc_id
+"""

@@ -1,11 +1,14 @@
-"""Byte-pair encoding by an automaton over tokens.
+"""Byte-pair encoding by a compiled automaton over tokens.
 
 Arcs carry tokens; a path spells a word by its arcs' labels, and the only path that spells a word is the sequence that
 the merges make of it. The automaton starts with one state and an arc for each base symbol. Merge (u, v) is one
 gadget: the state behind u is split off and loses its arc v, and wherever arcs u and v followed each other, an arc uv
-leads to the state behind v. All arcs with one label end in one state, so states are named by labels, and an arc's fate
-is fixed by the gadgets of its label and of the state's label: the transition table is read off those two merge
-histories when a pair of labels first occurs, and kept.
+leads to a copy of the state behind v. All arcs with one label end in one state, so states are named by labels.
+
+`compile` applies the gadgets in the order of the merges and gives one row of bits for each state: which labels leave
+it. Encoding goes through a word once. Each prefix has one path, so its last label says all about it: of the labels that
+end at a place, the one that may leave the state in which it starts is the prefix' last, by one look into the table for
+each. Nothing is searched and nothing taken back; the labels are then read off from the end.
 """
 
 from __future__ import annotations
@@ -15,13 +18,13 @@ import json
 import re
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import arrow_rows, slices, table
 
-_START = -1
 #: Texts of these Latin characters alone (composed, no other digits or spaces, one lower case each) are
 #: lower-cased and split here, with the file's pattern; all others by the library's normaliser and splitter.
 _PLAIN = re.compile(r"[\t\n\r -~¡-¬®-±´-¸º»¿-įı-ſ]*\Z")
@@ -29,87 +32,134 @@ _PLAIN_WORD = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|[0-9]|(?:[^\s\w]|_)
 
 
 class MergeAutomaton:
-    """A deterministic automaton of a vocabulary and its ordered merges."""
+    """A deterministic automaton of a vocabulary and its ordered merges.
+
+    Labels are numbered by birth: base symbols, then the products of the merges. A label that ends a word has no state,
+    since nothing follows it. The table has a bit for each state and label; it depends on the vocabulary alone.
+    """
 
     def __init__(self, vocabulary: dict[str, int], merges: list[tuple[str, str]], word_end: str | None = None):
-        self.labels = {i: t for t, i in vocabulary.items()}
-        self.word_end = word_end or ""
-        self.born: dict[int, int] = {}  # gadget that made arcs of this label; base symbols: -1
-        self.parts: dict[int, tuple[int, int]] = {}
-        self.cut: dict[tuple[int, int], int] = {}  # (u, v): gadget that takes arc v from the state behind u
-        for rank, (u, v) in enumerate(merges):
-            a, b, ab = vocabulary[u], vocabulary[v], vocabulary[u + v]
-            self.cut.setdefault((a, b), rank)
-            if ab not in self.parts:
-                self.parts[ab], self.born[ab] = (a, b), rank
-        self.ids = vocabulary
-        self.base = {t: i for t, i in vocabulary.items() if i not in self.parts}
-        lengths: dict[str, set[int]] = {}  # by the first two symbols
-        for t in vocabulary:
-            stem = t.removesuffix(self.word_end) if self.word_end and len(t) > len(self.word_end) else t
-            lengths.setdefault(stem[:2], set()).add(len(stem))
-        self.lengths = {k: sorted(v, reverse=True) for k, v in lengths.items()}
-        self.table: dict[int, bool] = {}
-
-    def arc(self, state: int, label: int) -> bool:
-        """Is there an arc `label` out of the state behind label `state` once all gadgets are in?"""
-        known = self.table.get(state << 32 | label)
-        if known is None:
-            known = self.table[state << 32 | label] = state == _START or self._arc_at(state, label, 1 << 60)
-        return known
-
-    def _arc_at(self, state: int, label: int, when: int) -> bool:
-        """The same before gadget `when`: undo the later of the two labels' gadgets, again and again."""
-        while True:
-            taken = self.cut.get((state, label))
-            if taken is not None and taken < when:
-                return False
-            s, b = self.born.get(state, -1), self.born.get(label, -1)
-            if s < 0 and b < 0:
-                return True
-            if s > b:  # the state was copied from the one behind its last part
-                when, state = min(when, s), self.parts[state][1]
-            elif b > s:  # the arc was made beside an arc of its first part
-                if self.parts[label] == (state, state):  # the gadget of a pair of equals takes the arc that it needs here
-                    return False
-                when, label = min(when, b), self.parts[label][0]
-            else:  # a label behind itself: made beside its first part, behind its last
-                when = min(when, s)
-                state, label = self.parts[state][1], self.parts[label][0]
-
-    def encode(self, word: str) -> tuple[int, ...]:
-        """Ids on the path that spells `word`, a string of base symbols; its end mark is added here."""
-        n, end, ids, table = len(word), self.word_end, self.ids, self.table
-        path: list[int] = []
-        places, choices = [0], [self._arcs(word, 0)]
-        dead: set[tuple[int, int]] = set()
-        while (at := places[-1]) < n:
-            state = path[-1] if path else _START
-            for size in choices[-1]:
-                to = at + size
-                label = ids.get(word[at:] + end if to == n else word[at:to])
-                if label is None:
+        self.end = word_end or ""
+        made = {u + v for u, v in merges}
+        if len(made) < len(merges):
+            raise ValueError("each merge must make a token of its own")
+        base = [t for t in vocabulary if t not in made and len(t.removesuffix(self.end)) == 1]  # no special tokens
+        names = base + [u + v for u, v in merges]
+        at = {t: i for i, t in enumerate(names)}
+        self.ids = np.array([vocabulary[t] for t in names])
+        self.names, self.base = names, len(names) - len(merges)
+        parts = np.full((len(names), 2), -1, np.int64)
+        parts[self.base :] = [(at[u], at[v]) for u, v in merges]
+        self.last = [bool(self.end) and t.endswith(self.end) for t in names]
+        self.rows = self.compile(parts)
+        #: labels by their string without the end mark, and the lengths that occur with each two last symbols
+        self.inner = {t: i for i, t in enumerate(names) if not self.last[i] and self.alive[i]}
+        self.final = {t[: len(t) - len(self.end)]: i for i, t in enumerate(names) if self.last[i] and self.alive[i]} if self.end else self.inner
+        self.inner_sizes, self.final_sizes = self._sizes(self.inner), self._sizes(self.final)
+
+    @staticmethod
+    def _sizes(labels: dict[str, int]) -> dict[str, list[int]]:
+        sizes: dict[str, set[int]] = {}
+        for t in labels:
+            sizes.setdefault(t[-2:], set()).add(len(t))
+        return {k: sorted(v, reverse=True) for k, v in sizes.items()}
+
+    def compile(self, parts: np.ndarray) -> list[bytes | None]:
+        """The rows of all states, as bits by label.
+
+        A gadget makes the state s = uv as a copy of the state behind v as it is then; a later gadget y = ab gives s an
+        arc y if s has an arc a then, and gadget (s, x) takes arc x. So a row is a copy up to its birth, and from there
+        on each label's bit is that of its left part, taken for all labels with equally many left parts at once.
+        """
+        n, base = len(self.names), self.base
+        left, depth = np.where(parts[:, 0] < 0, np.arange(n), parts[:, 0]), np.zeros(n, np.int32)
+        taken: list[list[tuple[int, int]]] = [[] for _ in range(n)]  # by state: labels and the gadgets that take them
+        beside: list[list[int]] = [[] for _ in range(n)]  # by label: labels made beside it, in order
+        for y in range(base, n):
+            u, v = parts[y].tolist()
+            depth[y] = depth[u] + 1
+            taken[u].append((v, y))
+            beside[u].append(y)
+        levels = [np.flatnonzero(depth == d) for d in range(1, int(depth.max(initial=0)) + 1)]
+        made_beside = [np.array(x, np.int64) for x in beside]
+        self.alive = alive = self._alive(parts)
+        rows: list[bytes | None] = [None] * n
+        had: dict[tuple[int, int], int] = {}  # (state, label taken from it): was the arc there?
+        for s in range(n):
+            if self.last[s]:
+                continue
+            row, mine = np.zeros(n, np.uint8), taken[s]
+            if s < base:
+                row[:base] = 1
+            else:
+                u, v = parts[s].tolist()
+                row[:s] = np.unpackbits(np.frombuffer(rows[v], np.uint8), count=s, bitorder="little")
+                for x, when in taken[v]:
+                    if when >= s and x < s:  # taken from the state behind v after this copy was made
+                        row[x] = had[v, x]
+                row[s] = row[u]
+            for x, _ in mine:
+                if x <= s or x < base:
+                    had[s, x], row[x] = int(row[x]), 0
+            for d, level in enumerate(levels, 1):
+                fresh = level[np.searchsorted(level, s, side="right") :]
+                if not len(fresh):
                     continue
-                known = table.get(state << 32 | label)
-                if (self.arc(state, label) if known is None else known) and (to, label) not in dead:
-                    path.append(label)
-                    places.append(to)
-                    if to < n:
-                        choices.append(self._arcs(word, to))
+                row[fresh] = row[left[fresh]] & alive[fresh]
+                for x, when in mine:
+                    if depth[x] == d - 1 and had[s, x]:  # arcs made beside x while it was there
+                        some = made_beside[x]
+                        some = some[np.searchsorted(some, s, side="right") : np.searchsorted(some, when)]
+                        row[some] = alive[some]
+                for x, _ in mine:
+                    if depth[x] == d and x > s:
+                        had[s, x], row[x] = int(row[x]), 0
+            rows[s] = np.packbits(row, bitorder="little").tobytes()
+        return rows
+
+    def _alive(self, parts: np.ndarray) -> np.ndarray:
+        """Of each label, whether its gadget finds its two arcs one behind the other, so that there are such arcs."""
+        n, base, pair = len(self.names), self.base, [tuple(p) for p in parts.tolist()]
+        alive = np.ones(n, np.uint8)
+        taken = {pair[y]: y for y in range(base, n)}
+
+        def follows(state: int, label: int, when: int) -> bool:
+            """Does arc `label` leave the state behind `state` just before gadget `when`? Undoes the later gadget, and so on."""
+            while True:
+                if not alive[state] or not alive[label] or taken.get((state, label), n) < when:
+                    return False
+                if state < base and label < base:
+                    return True
+                if pair[label] == (state, state):  # this gadget takes the arc that it would need here
+                    return False
+                when = min(when, max(state, label))
+                state, label = (pair[state][1] if state >= label else state), (pair[label][0] if label >= state else label)
+
+        for y in range(base, n):
+            alive[y] = follows(*pair[y], y)
+        return alive
+
+    def encode(self, word: str) -> list[int]:
+        """Labels on the path that spells `word`, a string of base symbols; its end mark is added here."""
+        n, rows, inner = len(word), self.rows, self.inner
+        whole = self.final.get(word)
+        if whole is not None:
+            return [whole]
+        lasts, sizes = [-1] * (n + 1), [0] * (n + 1)
+        for at in range(1, n + 1):
+            labels, by_tail = (inner, self.inner_sizes) if at < n else (self.final, self.final_sizes)
+            for size in (*by_tail.get(word[at - 2 : at], ()), 1) if at > 1 else (1,):
+                label = labels.get(word[at - size : at]) if size <= at else None
+                if label is not None and (size == at or rows[lasts[at - size]][label >> 3] >> (label & 7) & 1):
+                    lasts[at], sizes[at] = label, size
                     break
-            else:  # no arc leads on: go back one
-                if not path:
-                    raise ValueError(f"no path spells {word!r}")
-                dead.add((at, path.pop()))
-                places.pop()
-                choices.pop()
-        return tuple(path)
-
-    def _arcs(self, word: str, at: int) -> Iterator[int]:
-        """Sizes of labels that may start here, the longest first."""
-        left = len(word) - at
-        two = self.lengths.get(word[at : at + 2], ()) if left > 1 else ()
-        return iter([x for x in two if 1 < x <= left] + [1])
+            else:
+                raise ValueError(f"no path spells {word!r}")
+        path = []
+        while n:
+            path.append(lasts[n])
+            n -= sizes[n]
+        return path[::-1]
 
 
 def byte_symbols() -> dict[int, str]:
@@ -128,6 +178,7 @@ class WordEncoder:
         with open(path, encoding="utf-8") as f:
             model = json.load(f)["model"]
         self.automaton = MergeAutomaton(model["vocab"], [tuple(m) if isinstance(m, list) else tuple(m.split(" ")) for m in model["merges"]], model.get("end_of_word_suffix"))
+        self.ids = self.automaton.ids.astype(str).tolist()
         whole = Tokenizer.from_file(path)
         self.normalizer, self.splitter = whole.normalizer, whole.pre_tokenizer
         self.added = {t.content: i for i, t in whole.get_added_tokens_decoder().items()}
@@ -143,7 +194,7 @@ class WordEncoder:
         if found is None:
             spelt = word[1:] if word[0] == "\0" else word if word.isascii() else "".join(map(self.symbols.__getitem__, word.encode()))
             path = self.automaton.encode(spelt)
-            found = (" ".join(map(str, path)), " ".join(map(self.automaton.labels.__getitem__, path)), len(path))
+            found = (" ".join(map(self.ids.__getitem__, path)), " ".join(map(self.automaton.names.__getitem__, path)), len(path))
         if len(self.known) >= self.keep_words:  # a memory of recent words, nothing more
             self.before, self.known = self.known, {}
         self.known[word] = found

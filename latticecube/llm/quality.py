@@ -14,6 +14,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, DoubleType, LongType, StructField, StructType
 
 from .common import Scratch, arrow_rows, crc_mod, gram_hashes, slices, table, text_bytes, word_hashes, word_spans
 
@@ -177,16 +178,28 @@ def classify(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """The documents that the classifier accepts, with all their columns, each row by its own text."""
-    stats = Scratch(docs.sparkSession, "quality").keep(document_statistics(docs), "statistics")
-    model = train(labelled(stats.where(crc_mod("doc_id", 3) != 1), labels))
+    """The documents that the classifier accepts, with all their columns, each row by its own text.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    Rows are written once with their statistics, which both training and the decision read.
+    """
+    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "text")
+    row = StructField("row", whole.schema["row"].dataType)
+    measured = StructType([row, StructField("doc_id", LongType()), StructField("x", ArrayType(DoubleType()))])
+
+    def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
-            good = np.ones(b.num_rows, bool) if model is None else model.score(statistics(*text_bytes(b.column("text")))) >= 0.5
-            yield b.filter(pa.array(good))
+            x = statistics(*text_bytes(b.column("text")))
+            yield pa.RecordBatch.from_arrays([b.column("row"), b.column("doc_id"), pa.array(list(x), pa.list_(pa.float64()))], ["row", "doc_id", "x"])
+
+    rows = Scratch(docs.sparkSession, "quality").keep(whole.mapInArrow(measure, measured), "rows")
+    model = train(labelled(rows.select("doc_id", "x").where(crc_mod("doc_id", 3) != 1), labels))
+
+    def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            good = np.ones(b.num_rows, bool) if model is None else model.score(_matrix(b.column("x"))) >= 0.5
+            yield b.select(["row"]).filter(pa.array(good))
 
-    return docs.mapInArrow(run, docs.schema)
+    return rows.select("row", "x").mapInArrow(decide, StructType([row])).select("row.*")
 
 
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

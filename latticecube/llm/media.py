@@ -1,4 +1,8 @@
-"""Netpbm and BMP images as arrays: decoding, area resizing by integral images, NPY tiles and difference hashes."""
+"""Netpbm and BMP images as arrays: decoding, area resizing by integral images, NPY tiles and difference hashes.
+
+A text becomes an image file (of either format, by its checksum), which is decoded; its tiles and an area-resized
+thumbnail are written as one sequence of NPY records. All features are computed from records that were read back.
+"""
 
 from __future__ import annotations
 
@@ -12,12 +16,16 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .common import arrow_rows, slices, table
 
-_FIELD = re.compile(rb"(?:\s|#[^\r\n]*[\r\n])*(\d+)")
+_FIELD = re.compile(rb"(?:\s|#[^\r\n]*[\r\n])*(\d{1,9})(?!\d)")
 #: The payload unit and its row width in samples.
 UNIT, WIDTH = 576, 24
+#: Rows of a stored tile, and height and width of a thumbnail (whose neighbours a difference hash compares).
+TILE, THUMB = 96, (8, 9)
+DAMAGED = (ValueError, OverflowError, struct.error)
 
 
 # --------------------------------------------------------------------------- decoders and encoders
@@ -29,7 +37,10 @@ def encode_netpbm(a: np.ndarray) -> bytes:
 
 
 def decode_netpbm(raw: bytes) -> np.ndarray:
-    """P1 to P6 with at most 255 levels, as an 8-bit array (bitmaps: 0 and 255). Raises ValueError if damaged."""
+    """P1 to P6 with at most 255 levels, as an 8-bit array (bitmaps: 0 and 255).
+
+    Raises ValueError if damaged: no rows or columns, samples above the stated level or below 0, too few samples.
+    """
     if len(raw) < 3 or raw[:1] != b"P" or raw[1:2] not in b"123456":
         raise ValueError("not Netpbm")
     kind, at, head = raw[1] - 48, 2, []
@@ -42,12 +53,17 @@ def decode_netpbm(raw: bytes) -> np.ndarray:
     w, h, top = head[0], head[1], head[2] if len(head) == 3 else 1
     if not 0 < top < 256:
         raise ValueError("only 8-bit samples are read")
+    if w < 1 or h < 1:
+        raise ValueError("an image without samples")
     n = w * h * (3 if kind in (3, 6) else 1)
     if kind == 1:
         found = re.findall(rb"[01]", re.sub(rb"#[^\r\n]*", b"", raw[at:]))[:n]
         a = np.array([255 * (x == b"0") for x in found], np.uint8)
     elif kind in (2, 3):
-        a = np.array(re.sub(rb"#[^\r\n]*", b"", raw[at:]).split()[:n], dtype=np.int64)
+        found = re.sub(rb"#[^\r\n]*", b"", raw[at:]).split()[:n]
+        if any(not x.isdigit() or len(x) > 9 for x in found):
+            raise ValueError("a sample that is no number")
+        a = np.array(found, dtype=np.int64)
     elif kind == 4:
         step = (w + 7) // 8
         bits = np.frombuffer(raw, np.uint8, offset=at + 1)[: step * h]
@@ -58,6 +74,8 @@ def decode_netpbm(raw: bytes) -> np.ndarray:
         a = np.frombuffer(raw, np.uint8, offset=at + 1)[:n]
     if a.size < n:
         raise ValueError("short Netpbm data")
+    if kind in (2, 3, 5, 6) and int(a.max()) > top:
+        raise ValueError("a sample above the stated level")
     if kind in (2, 3, 5, 6) and top != 255:
         a = (a.astype(np.int64) * 255 + top // 2) // top
     a = a.astype(np.uint8, copy=False)
@@ -84,7 +102,7 @@ def decode_bmp(raw: bytes) -> np.ndarray:
     if len(raw) < 54 or raw[:2] != b"BM":
         raise ValueError("not BMP")
     start, head, w, h, _, bits, packed = struct.unpack_from("<IIiiHHI", raw, 10)
-    if packed or bits not in (1, 4, 8, 24, 32) or w <= 0 or h == 0:
+    if packed or bits not in (1, 4, 8, 24, 32) or w <= 0 or h == 0 or head < 40 or start > len(raw):
         raise ValueError("only uncompressed BMP is read")
     step, tall = (w * bits + 31) // 32 * 4, abs(h)
     body = np.frombuffer(raw, np.uint8, offset=start)[: step * tall]
@@ -100,6 +118,8 @@ def decode_bmp(raw: bytes) -> np.ndarray:
     else:
         index = np.unpackbits(rows, axis=1)[:, :w]
     colours = struct.unpack_from("<I", raw, 46)[0] or 1 << bits
+    if 14 + head + 4 * colours > len(raw):
+        raise ValueError("short BMP palette")
     palette = np.frombuffer(raw, np.uint8, count=4 * colours, offset=14 + head).reshape(-1, 4)[:, 2::-1]
     if int(index.max(initial=0)) >= len(palette):
         raise ValueError("BMP palette too short")
@@ -135,9 +155,13 @@ def area_resize(a: np.ndarray, height: int, width: int) -> np.ndarray:
     return boxes * (height * width / (h * w))
 
 
-def difference_hash(a: np.ndarray) -> str:
-    """16 hex digits: whether each of 8 x 9 area means is less than its right neighbour."""
-    small = np.round(area_resize(grey(a), 8, 9), 6)
+def thumbnail(a: np.ndarray, height: int = THUMB[0], width: int = THUMB[1]) -> np.ndarray:
+    """Area means in grey, in 256ths of a level, so that near ones can still be told apart."""
+    return np.rint(area_resize(grey(a), height, width) * 256).astype(np.uint16)
+
+
+def difference_hash(small: np.ndarray) -> str:
+    """Hex digits of a thumbnail: whether each mean is less than its right neighbour."""
     return np.packbits(small[:, :-1] < small[:, 1:]).tobytes().hex()
 
 
@@ -151,6 +175,13 @@ def from_npy(raw: bytes) -> np.ndarray:
     return np.lib.format.read_array(io.BytesIO(raw), allow_pickle=False)
 
 
+def records(raw: bytes) -> Iterator[np.ndarray]:
+    """The arrays of NPY records that lie one behind the other."""
+    stream = io.BytesIO(raw)
+    while stream.tell() < len(raw):
+        yield np.lib.format.read_array(stream, allow_pickle=False)
+
+
 def tiles(a: np.ndarray, side: int) -> Iterator[tuple[int, int, np.ndarray]]:
     """(row, column, array) of the tiles of an array; those at its edges may be smaller."""
     for y in range(0, a.shape[0], side):
@@ -172,8 +203,8 @@ def decode_media(df: DataFrame, key: str, content: str, height: int, width: int,
                 try:
                     a = decode(raw.as_py() or b"")
                     small = np.clip(np.rint(area_resize(a, height, width)), 0, 255).astype(np.uint8)
-                    rows, mark = [(r, c, to_npy(t), None) for r, c, t in tiles(small, side)], difference_hash(a)
-                except (ValueError, struct.error) as e:
+                    rows, mark = [(r, c, to_npy(t), None) for r, c, t in tiles(small, side)], difference_hash(thumbnail(a))
+                except DAMAGED as e:
                     rows, mark = [(None, None, None, str(e))], None
                 n = len(rows)
                 yield pa.RecordBatch.from_arrays([pa.array([k.as_py()] * n, b.schema.field(0).type), pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.int32()), pa.array([r[2] for r in rows], pa.binary()), pa.array([mark] * n, pa.string()), pa.array([r[3] for r in rows], pa.string())], [key, "tile_row", "tile_col", "npy", "dhash", "error"])
@@ -191,25 +222,42 @@ _STORED = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("payload_
 STORED = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
 
 
+def to_media(data: bytes) -> bytes:
+    """A payload as a greymap file WIDTH samples wide: Netpbm if its checksum is even, else BMP."""
+    image = np.frombuffer(data, np.uint8).reshape(-1, WIDTH)
+    return encode_bmp(image) if zlib.crc32(data) & 1 else encode_netpbm(image)
+
+
+def to_records(image: np.ndarray) -> bytes:
+    """The stored form: the image's tiles from top to bottom, then its thumbnail, as NPY records."""
+    return b"".join([*(to_npy(t) for _, _, t in tiles(image, TILE)), to_npy(thumbnail(image))])
+
+
+def from_records(stored: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Image and thumbnail again."""
+    *parts, small = records(stored)
+    return np.concatenate(parts), small
+
+
 def _store(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in slices(batches):
         rows = []
         for doc, text in zip(b.column("doc_id").to_pylist(), b.column("text").to_pylist(), strict=True):
             raw = (text or "").encode()
-            image = decode(encode_netpbm(np.frombuffer(payload(raw), np.uint8).reshape(-1, WIDTH)))
-            stored = to_npy(image)
-            back = from_npy(stored)
-            data = back.tobytes()
-            rows.append((doc, len(raw), len(data), hashlib.sha256(data).hexdigest(), zlib.crc32(data[-32:]), len(stored), hashlib.sha256(stored).hexdigest(), difference_hash(back)))
+            stored = to_records(decode(to_media(payload(raw))))
+            image, small = from_records(stored)
+            data = image.tobytes()
+            rows.append((doc, len(raw), len(data), hashlib.sha256(data).hexdigest(), zlib.crc32(data[-32:]), len(stored), hashlib.sha256(stored).hexdigest(), difference_hash(small)))
         yield arrow_rows(dict(zip(_STORED.names, map(list, zip(*rows, strict=True)), strict=True)), _STORED)
 
 
 def store_texts(docs: DataFrame) -> DataFrame:
-    """Each text's bytes as an 8-bit greymap 24 samples wide, kept as one NPY tile, read back and hashed.
+    """Each text's bytes as a greymap file 24 samples wide, decoded, kept as NPY tiles with a thumbnail, and read back.
 
     Null texts count as empty (one unit of padding); null ids and repeated rows are kept; equal texts get equal values.
+    `feature` is the difference hash of the thumbnail.
     """
-    return docs.select("doc_id", "text").mapInArrow(_store, STORED)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_store, STORED)
 
 
 def op7_media(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -17,6 +17,8 @@ from pyspark.sql import functions as F
 from .common import LOWER, arrow_rows, crc_mod, crc_mod_py, slices, table, text_bytes
 
 BINS = 1 << 13
+#: Languages that a model may have: what the driver gathers and each worker holds is BINS numbers for each.
+MOST_LANGUAGES = 1000
 _A, _B = 1_103_515_245, 69_069
 
 
@@ -32,9 +34,12 @@ def gram_bins(data: np.ndarray, bins: int = BINS) -> np.ndarray:
 def learn(labelled: DataFrame, bins: int = BINS) -> tuple[list[str], np.ndarray]:
     """(languages, log-probabilities of bins for each) from rows (text, lang); rows with a null in either don't count.
 
-    Each task sends one row of counts for each language that it met; their sums, languages x bins numbers, come to
-    the driver.
+    Languages are ordered by their number of n-grams in training, the most frequent first. Each task sends one row of
+    counts for each language that it met; their sums, languages x bins numbers, come to the driver. More than
+    MOST_LANGUAGES distinct values of lang raise ValueError: such a column doesn't hold languages.
     """
+    if labelled.where("text is not null and lang is not null").select("lang").distinct().limit(MOST_LANGUAGES + 1).count() > MOST_LANGUAGES:
+        raise ValueError(f"more than {MOST_LANGUAGES} languages")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: dict[str, np.ndarray] = {}
@@ -49,11 +54,13 @@ def learn(labelled: DataFrame, bins: int = BINS) -> tuple[list[str], np.ndarray]
 
     rows = labelled.where("text is not null and lang is not null").select("text", "lang").mapInArrow(count, "lang string, at int, n array<long>")
     sums = rows.select("lang", "at", F.posexplode("n").alias("k", "n")).groupBy("lang", (F.col("at") + F.col("k")).alias("bin")).agg(F.sum("n").alias("n")).where("n > 0").collect()
-    langs = sorted({r["lang"] for r in sums})
-    total = np.zeros((len(langs), bins))
+    seen: dict[str, int] = {}
     for r in sums:
-        total[langs.index(r["lang"]), r["bin"]] = r["n"]
-    total += 0.5
+        seen[r["lang"]] = seen.get(r["lang"], 0) + r["n"]
+    langs = sorted(seen, key=lambda x: (-seen[x], x))
+    place, total = {x: i for i, x in enumerate(langs)}, np.full((len(langs), bins), 0.5)
+    for r in sums:
+        total[place[r["lang"]], r["bin"]] += r["n"]
     return langs, np.log(total / total.sum(1, keepdims=True))
 
 
@@ -97,17 +104,18 @@ _OUT = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("lang_pred"
 def identify(docs: DataFrame, langs: list[str], logs: np.ndarray) -> DataFrame:
     """doc_id, held_out, lang_pred (of most weight), score (its weight) and lang_set (all languages with weights).
 
-    `und` with score 0 for null texts and texts without a letter, or if nothing was learned. Null ids and repeated rows
-    are kept.
+    `und` with score 0 for null texts and texts without a letter, or if nothing was learned. A text too short for any
+    n-gram gets the most frequent language, as likely as any other. Null ids and repeated rows are kept.
     """
-    like, bins = np.exp(logs), logs.shape[1] if len(langs) else BINS
+    bins = logs.shape[1] if len(langs) else BINS
+    shared = docs.sparkSession.sparkContext.broadcast(np.exp(logs))  # at most MOST_LANGUAGES x bins numbers
 
-    def one(text: str | None, data: np.ndarray) -> tuple[str, float, str]:
+    def one(text: str | None, data: np.ndarray, like: np.ndarray) -> tuple[str, float, str]:
         if not langs or text is None or not (any(map(str.isalpha, text[:256])) or any(map(str.isalpha, text))):
             return "und", 0.0, ""
         g = np.bincount(gram_bins(data, bins), minlength=bins)
         used = np.flatnonzero(g)
-        if not len(used):  # one or two letters: the prior decides
+        if not len(used):  # one or two bytes
             return langs[0], 1 / len(langs), langs[0]
         who, share = language_set(g[used].astype(np.float64), like[:, used])
         top = int(share.argmax())
@@ -117,7 +125,7 @@ def identify(docs: DataFrame, langs: list[str], logs: np.ndarray) -> DataFrame:
         for b in slices(batches):
             data, offsets = text_bytes(b.column("text"))
             ids = b.column("doc_id").to_pylist()
-            found = [one(t, data[offsets[i] : offsets[i + 1]]) for i, t in enumerate(b.column("text").to_pylist())]
+            found = [one(t, data[offsets[i] : offsets[i + 1]], shared.value) for i, t in enumerate(b.column("text").to_pylist())]
             yield arrow_rows({"doc_id": ids, "held_out": [crc_mod_py(x, 3) == 1 for x in ids], "lang_pred": [f[0] for f in found], "score": [f[1] for f in found], "lang_set": [f[2] for f in found]}, _OUT)
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, held_out boolean, lang_pred string, score double, lang_set string")

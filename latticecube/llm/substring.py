@@ -80,7 +80,7 @@ def _minimisers(docs: DataFrame, k: int, m: int) -> DataFrame:
     return docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "__min long, __doc long")
 
 
-def _bucketed(rows: DataFrame, k: int) -> DataFrame:
+def _bucketed(rows: DataFrame, k: int, parts: int) -> DataFrame:
     """Marks (bit per window: it starts in a smaller document, too) of the strings that have any, by bucket."""
 
     def solve(group: list[tuple[int, int, int, bytes]]) -> list[tuple[int, int, bytes]]:
@@ -132,7 +132,6 @@ def _bucketed(rows: DataFrame, k: int) -> DataFrame:
         return pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.int64()), pa.array([x[1] for x in out], pa.int32()), pa.array([x[2] for x in out], pa.binary())], ["__segment", "__local", "__marks"])
 
     # one shuffle: rows of a route are brought together and lie side by side
-    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = rows.select("__route", "__segment", "__local", F.col("doc_id"), "__packed").repartition(parts, "__route").sortWithinPartitions("__route")
     return dealt.mapInArrow(run, "__segment long, __local int, __marks binary")
 
@@ -242,8 +241,8 @@ def repeated_passages(docs: DataFrame, k: int = 50, m: int = 8, carry: list[str]
 
     carried = ", ".join(f"__c{i} {docs.schema[c].dataType.simpleString()}" for i, c in enumerate(carry))
     every = scratch.keep(asked.mapInArrow(cut, _OWN_SQL + (", " + carried if carried else "")), "cut")
-    scratch.forget("minimisers")
-    marks = _bucketed(every.where(F.col("__kind") == STRING), k)
+    scratch.drop("minimisers")
+    marks = _bucketed(every.where(F.col("__kind") == STRING), k, scratch.partitions("cut"))
     result = ["doc_id", "n_words", "n_removed", "kept_sha256", "__out", *[f"__c{i}" for i in range(len(carry))]]
     done = every.where(F.col("__kind") == DONE).select(*result)
     open_ = every.where(F.col("__kind") == OPEN).select("__segment", "doc_id", "n_words", "__marks", "__strings", "__starts", "__out", *[f"__c{i}" for i in range(len(carry))])
@@ -293,3 +292,17 @@ def drop_repeated_passages(docs: DataFrame) -> DataFrame:
 
 def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeated_passages(table(spark, sf_dir, "documents"))
+
+
+#: All windows of all documents, grouped by their digests.
+ORACLE = """
+WITH w AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+win AS (
+  SELECT doc_id, unnest(range(1, len(w) - 48)) AS place, unnest(list_transform(range(1, len(w) - 48), lambda i: md5(array_to_string(w[i:i + 49], ' ')))) AS g FROM w WHERE len(w) >= 50
+), hit AS (SELECT doc_id, place FROM (SELECT doc_id, place, min(doc_id) OVER (PARTITION BY g) AS least FROM win) WHERE least < doc_id),
+gone AS (SELECT DISTINCT doc_id, unnest(range(place, place + 50)) AS place FROM hit),
+word AS (SELECT doc_id, unnest(range(1, len(w) + 1)) AS place, unnest(w) AS word FROM w),
+kept AS (SELECT doc_id, count(*) AS n, string_agg(word, ' ' ORDER BY place) AS t FROM word ANTI JOIN gone USING (doc_id, place) GROUP BY doc_id)
+SELECT w.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(len(w) - coalesce(n, 0) AS BIGINT) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
+FROM w LEFT JOIN kept USING (doc_id)
+"""

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exactdup
+from . import exactdup, minhash, sharding, substring
 from .bpe import op5_bpe
 from .exactdup import op3_exact_dedup
 from .hmm import op8_lm_scoring
@@ -24,4 +24,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_exact_dedup": exactdup.ORACLE}
+    return {"op2_sharding": sharding.ORACLE, "op3_exact_dedup": exactdup.ORACLE, "op4_minhash_dedup": minhash.ORACLE, "op10_substring_dedup": substring.ORACLE}

@@ -49,10 +49,12 @@ def build(facts: DataFrame, spec: CubeSpec, plan: lattice.CubePlan | None = None
     grid = None
     if mode != "grid":
         grid = tiling.choose_tiles(plan.sizes, budget or max(1, tiling.first_level_of_tile(tiling.TileGrid(plan.sizes, (1,) * plan.n)))) if tiles == "auto" else tiling.TileGrid(plan.sizes, tuple(tiles))
+        # tiles within blocks: no more than a block's own range has values
+        within = tiling.TileGrid(plan.sizes, tuple(max(1, min(t, s >> c)) for t, s, c in zip(grid.tiles, plan.sizes, chosen, strict=True)))
     made = {
         "grid": lambda: parallel.build(coded, spec, plan, chosen, keep=lambda level, k: staging.put(level, f"level{k}")),
         "tiled": lambda: tiling.build_sequential(coded, spec, plan, grid, staging)[0],
         "tile_key": lambda: tiling.build_as_key(coded, spec, plan, grid),
-        "grid_tiled": lambda: tiling.build_parallel(coded, spec, plan, chosen, grid, staging),
+        "grid_tiled": lambda: tiling.finish_parallel(tiling.build_parallel(coded, spec, plan, chosen, within, staging), spec, plan, within),
     }[mode]()
     return decode(made, books, ["gid", *spec.names, *[m.name for m in spec.measures]])

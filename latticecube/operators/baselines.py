@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans import lattice
@@ -52,17 +52,31 @@ def prefix_rollup(cells: DataFrame, spec: CubeSpec) -> DataFrame:
 
 
 def early_writeback(cells: DataFrame, spec: CubeSpec) -> DataFrame:
-    """Prefix cuboids from sorted runs: an element is done, and can be written, where its prefix ends.
+    """Prefix cuboids from sorted runs: an element is written as soon as its prefix has ended, in one pass.
 
-    Rows are dealt and sorted by the leading dimension; each prefix is summed from the one below it, which lies in the
-    same partition, so nothing but the apex is shuffled again.
+    Rows are dealt by the leading dimension and sorted. A task goes through them once and has one open element for each
+    prefix length, a running merge of the states; the row after which a prefix changes gives its element away. A run
+    never leaves its task, so only the apex is merged across tasks. It can finish prefixes of one order only, which is
+    what the aggregation tree is there for.
     """
-    n, parts = len(spec.names), int(cells.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    merge = [c for m in spec.measures for c in m.merged()]
-    kinds = dict(cells.dtypes)
-    level = cells.repartition(parts, spec.names[0]).sortWithinPartitions(*spec.names)
-    out = level.select(F.lit(0).alias("gid"), *spec.names, *spec.states)
-    for k in range(n - 1, -1, -1):
-        level = level.groupBy(*spec.names[:k]).agg(*merge)
-        out = out.unionByName(level.select(F.lit((1 << (n - k)) - 1).alias("gid"), *[F.col(d) if i < k else F.lit(None).cast(kinds[d]).alias(d) for i, d in enumerate(spec.names)], *spec.states))
-    return spec.finish(out)
+    names, n = spec.names, len(spec.names)
+    ordered = cells.select(*names, *spec.states).repartition(F.col(names[0])).sortWithinPartitions(*names)
+    running = {}
+    for k in range(1, n):
+        run = Window.partitionBy(*names[:k]).orderBy(*names[k:])
+        running |= {f"__{k}_{s}": m(s).over(run.rowsBetween(Window.unboundedPreceding, 0)) for x in spec.measures for m, s in zip(x.merge, x.states, strict=True)}
+        running[f"__{k}_last"] = F.lead(F.lit(1)).over(run).isNull()
+    marked = ordered.withColumns(running)
+    apex = cells.agg(*[c for m in spec.measures for c in m.merged()])
+    kinds, wide = dict(cells.dtypes), dict(apex.dtypes)
+
+    def element(k: int) -> Column:
+        """The element of the first k dimensions (all: the row itself)."""
+        kept = [F.col(d) if i < k else F.lit(None).cast(kinds[d]) for i, d in enumerate(names)]
+        states = [F.col(s if k == n else f"__{k}_{s}").cast(wide[s]) for s in spec.states]
+        return F.struct(F.lit((1 << (n - k)) - 1).alias("gid"), *[c.alias(x) for c, x in zip([*kept, *states], [*names, *spec.states], strict=True)])
+
+    done = F.array(element(n), *[F.when(F.col(f"__{k}_last"), element(k)) for k in range(n - 1, 0, -1)])
+    out = marked.select(F.inline(F.filter(done, lambda x: x.isNotNull())))
+    top = apex.select(F.lit((1 << n) - 1).alias("gid"), *[F.lit(None).cast(kinds[d]).alias(d) for d in names], *spec.states)
+    return spec.finish(out.unionByName(top))

@@ -65,8 +65,10 @@ class CubeSpec:
         row = cells.agg(*[count(d).alias(d) for d in self.names], F.count(F.lit(1)).alias("__n")).first()
         return {d: int(row[d]) for d in self.names}, int(row["__n"])
 
-    def plan(self, cells: DataFrame, **how) -> lattice.CubePlan:
-        sizes, _ = self.profile(cells)
+    def plan(self, cells: DataFrame, exact: bool = True, **how) -> lattice.CubePlan:
+        """A plan over measured sizes. Without `exact` they are estimated by sketches in one pass without a shuffle of
+        values, which is enough to order dimensions; blocks and tiles need exact sizes."""
+        sizes, _ = self.profile(cells, exact)
         return lattice.plan(self.names, [max(1, sizes[d]) for d in self.names], **how)
 
     def finish(self, built: DataFrame) -> DataFrame:

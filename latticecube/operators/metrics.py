@@ -10,8 +10,9 @@ from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans import lattice
-from . import parallel
+from . import array, parallel
 from .dims import CubeSpec
+from .measures import sum_of
 
 
 def measured_volume(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, cuts: Sequence[int]) -> DataFrame:
@@ -27,10 +28,12 @@ def measured_volume(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, cu
 
 
 def measured_volume_dense(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, cuts: Sequence[int]) -> DataFrame:
-    """The same if whole partial arrays travel: every block along the dropped axis but the lead sends its share."""
-    n = plan.n
-    rows = [(g, lattice.size(g, plan.sizes) * ((1 << cuts[lattice.dropped_axis(g, p, n)]) - 1)) for g, p in plan.parents.items()]
-    return cells.sparkSession.createDataFrame(rows, "gid int, moved long")
+    """The same where whole arrays travel: every element of each block's partial is there, zeros included, and counted.
+
+    For arrays small enough to be filled up.
+    """
+    whole = array.densify(cells.select(*plan.dims, F.lit(1).alias("one")), plan.dims, plan.sizes, "one")
+    return measured_volume(whole.withColumnRenamed("one", "one__0"), CubeSpec(spec.dims, (sum_of("one", "one"),)), plan, cuts)
 
 
 def block_rows(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, cuts: Sequence[int]) -> DataFrame:
@@ -84,6 +87,19 @@ def report(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, cuts: Seque
     return edges.join(up, "parent_gid").join(counts.withColumnRenamed("rows", "rows_out"), "gid").join(found, "gid").select("gid", "parent_gid", "axis", "rows_in", "rows_out", "moved", "moved_dense")
 
 
+def measured_build(spark: SparkSession, build: Callable[[], DataFrame], path: str) -> dict[str, float]:
+    """Run a build into `path`: seconds, shuffle bytes and records, files and bytes written, rows of the cube."""
+
+    def run() -> int:
+        df, seen = observed(build())
+        df.write.mode("overwrite").parquet(path)
+        return seen.get["rows"]
+
+    (rows, moved, records), seconds = timed(lambda: shuffle_bytes(spark, run))
+    files, size = io(spark, path)
+    return {"seconds": seconds, "rows": rows, "shuffle_bytes": moved, "shuffle_records": records, "files": files, "bytes": size}
+
+
 def observed(df: DataFrame, name: str = "rows") -> tuple[DataFrame, Observation]:
     """The frame with its rows counted as they pass; the count is there after an action."""
     seen = Observation(name)

@@ -58,14 +58,43 @@ def build_fold(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan) -> Data
 
 
 # --------------------------------------------------------------------------- level
+#: Edges of other trees than whole aggregation trees that stand in a plan as literals; more are joined as a table.
+LITERAL_EDGES = 1024
+
+
 def offered(level: DataFrame, plan: lattice.CubePlan, carry: list[str]) -> DataFrame:
-    """One row for each child of each row's cuboid in the tree: its gid, its dimensions and the columns of `carry`."""
-    parents = sorted(set(plan.parents.values()))
-    offers = F.create_map(*[x for p in parents for x in (F.lit(p), F.array(*[F.lit(c) for c in plan.children(p)]))])
-    rows = level.where(F.col("gid").isin(parents)).withColumn("__child", F.explode(F.element_at(offers, F.col("gid"))))
+    """One row for each child of each row's cuboid in the tree: its gid, its dimensions and the columns of `carry`.
+
+    In a whole aggregation tree the children are those with one more bit below the lowest one that is set. Edges of
+    other trees come with the plan, or from a broadcast table of one row for each (2^MOST_DIMS at most).
+    """
+    if plan.by_bits:
+        free = F.expr(f"filter(transform(sequence(0, {plan.n - 1}), b -> shiftleft(1, b)), b -> gid = 0 OR b < (gid & -gid))")
+        rows = level.withColumn("__child", F.explode(F.transform(free, lambda b: F.col("gid").bitwiseOR(b))))
+    elif len(plan.parents) <= LITERAL_EDGES:
+        parents = sorted(set(plan.parents.values()))
+        offers = F.create_map(*[x for p in parents for x in (F.lit(p), F.array(*[F.lit(c) for c in plan.children(p)]))])
+        rows = level.where(F.col("gid").isin(parents)).withColumn("__child", F.explode(F.element_at(offers, F.col("gid"))))
+    else:
+        edges = level.sparkSession.createDataFrame([(p, c) for c, p in plan.parents.items()], "gid int, __child int")
+        rows = level.join(F.broadcast(edges), "gid")
     return rows.select(F.col("__child").alias("gid"), *_dropped(F.col("__child"), plan), *carry)
 
 
+def lost(plan: lattice.CubePlan) -> Column:
+    """The bit of the axis that a cuboid has lost on the way from its parent in the tree."""
+    gid = F.col("gid")
+    if plan.by_bits:
+        return gid.bitwiseAND(-gid)
+    by_bit: dict[int, list[int]] = {}
+    for c, p in plan.parents.items():
+        by_bit.setdefault(c ^ p, []).append(c)
+    out = F.lit(0)
+    for b, gids in by_bit.items():
+        out = F.when(gid.isin(gids), b).otherwise(out)
+    return out
+
+
 def next_level(level: DataFrame, spec: CubeSpec, plan: lattice.CubePlan) -> DataFrame:
     """All children of all cuboids of one level."""
     return _merge(offered(level, plan, spec.states), spec, plan)
@@ -79,9 +108,7 @@ def build_level(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, keep:
     """
     level = root(cells, spec, plan)
     out = level if plan.wanted(0) else level.limit(0)
-    for k in range(1, plan.n + 1):
-        if not any(c.bit_count() == k for c in plan.parents):
-            break
+    for k in plan.levels:
         level = next_level(level, spec, plan)
         level = keep(level, k) if keep else level
         some = level if plan.targets is None else level.where(F.col("gid").isin(sorted(plan.targets)))

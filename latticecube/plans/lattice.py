@@ -9,6 +9,7 @@ from __future__ import annotations
 
 from collections.abc import Iterable, Sequence
 from dataclasses import dataclass, field, replace
+from functools import cached_property
 from itertools import permutations
 from math import prod
 
@@ -114,8 +115,34 @@ class CubePlan:
     def n(self) -> int:
         return len(self.dims)
 
+    @cached_property
+    def _below(self) -> dict[int, list[int]]:
+        below: dict[int, list[int]] = {}
+        for c in sorted(self.parents):
+            below.setdefault(self.parents[c], []).append(c)
+        return below
+
     def children(self, gid: int) -> list[int]:
-        return sorted(c for c, p in self.parents.items() if p == gid)
+        return list(self._below.get(gid, ()))
+
+    @cached_property
+    def levels(self) -> list[int]:
+        """Numbers of dropped dimensions that occur, without the root's."""
+        return sorted({c.bit_count() for c in self.parents})
+
+    @cached_property
+    def by_bits(self) -> bool:
+        """Is this a whole aggregation tree, whose edges follow from the bits of a gid?"""
+        return len(self.parents) == (1 << self.n) - 1 and all(p == parent(c) for c, p in self.parents.items())
+
+    def below(self, gid: int) -> CubePlan:
+        """The part of the tree under one cuboid, with it and what leads to it."""
+        need, todo = {gid}, [gid]
+        while todo:
+            more = self._below.get(todo.pop(), ())
+            need.update(more)
+            todo += more
+        return self.restrict(need)
 
     def walk(self) -> list[int]:
         """Cuboids below the root, depth first, lower gids first: for an aggregation tree, increasing gids."""

@@ -67,6 +67,12 @@ def retail(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, lattice.CubePla
     return cells, RETAIL.plan(cells)
 
 
+def staged(spark: SparkSession, label: str) -> Callable[[DataFrame, int], DataFrame]:
+    """For builders' `keep`: writes each level and gives back the written rows."""
+    staging = Staging(spark, label)
+    return lambda level, k: staging.put(level, f"level{k}")
+
+
 def retail_encoded(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, lattice.CubePlan, dict[str, DataFrame]]:
     cells, plan = retail(spark, sf_dir)
     coded, books = encode(cells, RETAIL.names)
@@ -81,6 +87,14 @@ def decoded(cube: DataFrame, books: dict[str, DataFrame]) -> DataFrame:
 
 @query("cube_retail_seq", RETAIL_CUBE_SQL)
 def cube_retail_seq(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Level after level, each written once."""
+    cells, plan = retail(spark, sf_dir)
+    return sequential.build_level(cells, RETAIL, plan, staged(spark, "seq"))
+
+
+@query("cube_retail_fold", RETAIL_CUBE_SQL)
+def cube_retail_fold(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One linear plan; base rows cross all shuffles, so this one is for moderate bases."""
     cells, plan = retail(spark, sf_dir)
     return sequential.build_fold(cells, RETAIL, plan)
 
@@ -90,9 +104,8 @@ def cube_retail_dfs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The depth-first walk; each cuboid is written once."""
     cells, plan = retail(spark, sf_dir)
     staging, out = Staging(spark, "dfs"), []
-    base = staging.put(cells, "base")
-    sequential.build_dfs(base, RETAIL, plan, lambda gid, df: out.append(staging.put(df, f"gid{gid}")))
-    whole = sequential.root(base, RETAIL, plan)
+    sequential.build_dfs(cells, RETAIL, plan, lambda gid, df: out.append(staging.put(df, f"gid{gid}")))
+    whole = sequential.root(cells, RETAIL, plan)
     for df in out:
         whole = whole.unionByName(df)
     return sequential.declared(whole, RETAIL, plan)
@@ -101,7 +114,7 @@ def cube_retail_dfs(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("cube_retail_parallel", RETAIL_CUBE_SQL)
 def cube_retail_parallel(spark: SparkSession, sf_dir: str) -> DataFrame:
     coded, plan, books = retail_encoded(spark, sf_dir)
-    return decoded(parallel.build(coded, RETAIL, plan, partition.greedy_cuts(plan.sizes, 3, cap=True)), books)
+    return decoded(parallel.build(coded, RETAIL, plan, partition.greedy_cuts(plan.sizes, 3, cap=True), keep=staged(spark, "grid")), books)
 
 
 @query("cube_retail_tiled", RETAIL_CUBE_SQL)
@@ -119,13 +132,21 @@ def cube_retail_tile_key(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("cube_retail_parallel_tiled", RETAIL_CUBE_SQL)
 def cube_retail_parallel_tiled(spark: SparkSession, sf_dir: str) -> DataFrame:
     coded, plan, books = retail_encoded(spark, sf_dir)
-    return decoded(tiling.build_parallel(coded, RETAIL, plan, (1, 1, 0), tiling.TileGrid(plan.sizes, (2, 2, 1))), books)
+    grid = tiling.TileGrid(plan.sizes, (2, 2, 1))
+    return decoded(tiling.finish_parallel(tiling.build_parallel(coded, RETAIL, plan, (1, 1, 0), grid), RETAIL, plan, grid), books)
+
+
+@query("cube_retail_received_in_turn", RETAIL_CUBE_SQL)
+def cube_retail_received_in_turn(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Leads take partials from one fellow block at a time: the least room for what arrives, the most exchanges."""
+    coded, plan, books = retail_encoded(spark, sf_dir)
+    return decoded(parallel.build(coded, RETAIL, plan, (2, 1, 0), at_once=1, keep=staged(spark, "turns")), books)
 
 
 @query("cube_retail_native", RETAIL_CUBE_SQL)
 def cube_retail_native(spark: SparkSession, sf_dir: str) -> DataFrame:
     cells, plan = retail(spark, sf_dir)
-    return parallel.build_native(cells, RETAIL, plan)
+    return parallel.build_native(cells, RETAIL, plan, staged(spark, "native"))
 
 
 @query("cube_retail_builtin", RETAIL_CUBE_SQL)
@@ -239,26 +260,42 @@ def array_spec(n: int) -> CubeSpec:
 
 #: Thousandths of the cells that stay for a share of 25, 10 and 5 per cent, by shape.
 KEEP = {(8, 4): (250, 100, 50), (16, 4): (417, 167, 84), (4, 6): (250, 100, 50), (4, 8): (427, 171, 85), (32, 4): (574, 229, 115), (8, 6): (279, 111, 56)}
+SHARES = ("dense", "d25", "d10", "d05")
 
 
 def array_cube(side: int, n: int, keep: int, cuts: tuple[int, ...]) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         spec = array_spec(n)
-        staging = Staging(spark, "levels")
-        written = (lambda level, k: staging.put(level, f"level{k}")) if n > 4 else None
-        return parallel.build(spec.cells(array_cells(spark, sf_dir, side, n, keep)), spec, lattice.plan(spec.names, [side] * n, order="given"), cuts, keep=written)
+        cells = Staging(spark, "array").put(spec.cells(array_cells(spark, sf_dir, side, n, keep)), "cells")
+        return parallel.build(cells, spec, lattice.plan(spec.names, [side] * n, order="given"), cuts, keep=staged(spark, "levels"))
 
     return run
 
 
-for _side, _n in ((8, 4), (16, 4), (4, 6), (4, 8)):
-    _dims = [f"d{i + 1}" for i in range(_n)]
-    for _share, _option in (("dense", "3d"), ("d25", "2d"), ("d10", "3d"), ("d05", "1d")):
-        _keep = 1000 if _share == "dense" else KEEP[_side, _n][("d25", "d10", "d05").index(_share)]
-        _cuts = partition.named_options(_n, 3)[_option]
-        if any(1 << c > _side for c in _cuts):  # an axis of 4 can't be cut three times
-            _cuts = (0,) * (_n - 2) + (1, 2)
-        query(f"cube_arr{_side}x{_n}_{_share}_{_option}", cube_sql(array_sql(_side, _n, _keep), _dims, "CAST(sum(q) AS BIGINT) AS q, CAST(sum(m) AS BIGINT) AS m"))(array_cube(_side, _n, _keep, _cuts))
+def _matrix() -> dict[str, tuple[int, int, int, tuple[int, ...]]]:
+    """name -> side, dimensions, kept thousandths and cuts: every option at every density, for each shape.
+
+    Eight blocks, but where an axis has too few values for an option (three halvings of an axis of four): four, and the
+    name says p2. The shape with five options has sixteen.
+    """
+    out = {}
+    for side, n in ((8, 4), (16, 4), (4, 6), (4, 8), (32, 4), (8, 6)):
+        options = {}
+        for name, cuts in partition.named_options(n, 3).items():
+            if all(1 << c <= side for c in cuts):
+                options[name] = cuts
+            elif name in (small := partition.named_options(n, 2)):
+                options[f"{name}_p2"] = small[name]
+        if (side, n) == (32, 4):
+            options |= {f"p4_{k}": c for k, c in partition.OPTIONS_P4.items()}
+        for share, keep in zip(SHARES, (1000, *KEEP[side, n]), strict=True):
+            out |= {f"cube_arr{side}x{n}_{share}_{k}": (side, n, keep, c) for k, c in options.items()}
+    return out
+
+
+MATRIX = _matrix()
+for _name, (_side, _n, _keep, _cuts) in MATRIX.items():
+    query(_name, cube_sql(array_sql(_side, _n, _keep), [f"d{i + 1}" for i in range(_n)], "CAST(sum(q) AS BIGINT) AS q, CAST(sum(m) AS BIGINT) AS m"))(array_cube(_side, _n, _keep, _cuts))
 
 
 # --------------------------------------------------------------------------- lattice and trees
@@ -345,7 +382,13 @@ def mem_trace_rtl(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cost.trace_df(spark, _retail_plan(spark, sf_dir), "rtl")
 
 
-@query("mem_trace_ltr")
+_LTR_SQL = _TRACE_SQL.replace(" e AS (", """ way AS (SELECT g, (CASE WHEN g & 4 > 0 THEN 'A' ELSE '' END) || (CASE WHEN g & 2 > 0 THEN 'B' ELSE '' END) || (CASE WHEN g & 1 > 0 THEN 'C' ELSE '' END) AS visit FROM range(8) r(g)),
+ e AS (""").split(" e AS (")[0] + """ e AS (SELECT w.visit, 0 AS kind, node.g AS tie, 'alloc' AS event, node.g, cells FROM node JOIN way w ON w.g = node.g & (node.g - 1)
+ UNION ALL SELECT w.visit, 1, -bit_count(node.g), 'free', node.g, -cells FROM node JOIN way w ON w.g = node.g | 1)
+ SELECT CAST(row_number() OVER w - 1 AS INTEGER) AS step, event, CAST(g AS INTEGER) AS gid, CAST(sum(cells) OVER (ORDER BY visit, kind, tie) AS BIGINT) AS live_cells FROM e WINDOW w AS (ORDER BY visit, kind, tie)"""
+
+
+@query("mem_trace_ltr", _LTR_SQL)
 def mem_trace_ltr(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cost.trace_df(spark, _retail_plan(spark, sf_dir), "ltr")
 
@@ -389,7 +432,13 @@ _ONE = {("64x4", "lead3"): (64, 4, (1, 1, 1, 0))}
 query("vol_total", f"SELECT CAST(sum(moved) AS BIGINT) AS volume FROM {_edges_sql(_values(_ONE))}")(lambda spark, _: cost.edges_cost_df(spark, (64,) * 4, (1, 1, 1, 0)).agg(F.sum("volume").alias("volume")))
 query("vol_levels", f"SELECT CAST(bit_count(g) AS INTEGER) AS level, CAST(sum(moved) AS BIGINT) AS volume FROM {_edges_sql(_values(_ONE))} GROUP BY ALL")(lambda spark, _: cost.edges_cost_df(spark, (64,) * 4, (1, 1, 1, 0)).groupBy("level").agg(F.sum("volume").alias("volume")))
 query("vol_edges", f"SELECT CAST(g AS INTEGER) AS gid, CAST(bit_count(g) AS INTEGER) AS level, CAST(3 - log2(g & -g) AS INTEGER) AS axis, CAST(cells AS BIGINT) AS cells, CAST(moved AS BIGINT) AS volume, CAST(moved / ((CASE WHEN g & 8 = 0 THEN 2 ELSE 1 END) * (CASE WHEN g & 4 = 0 THEN 2 ELSE 1 END) * (CASE WHEN g & 2 = 0 THEN 2 ELSE 1 END)) AS BIGINT) AS lead_volume FROM {_edges_sql(_values(_ONE))}")(lambda spark, _: cost.edges_cost_df(spark, (64,) * 4, (1, 1, 1, 0)))
-query("vol_sparse_model")(lambda spark, _: spark.createDataFrame([(d, o, float(cost.volume((16,) * 4, c, "sparse", d)), float(cost.total_volume((16,) * 4, c))) for d in (0.599, 0.25, 0.1, 0.05) for o, c in {"3d": (1, 1, 1, 0), "2d": (2, 1, 0, 0), "1d": (3, 0, 0, 0)}.items()], "density double, option string, sparse double, dense double"))
+_SPARSE = {"3d": (1, 1, 1, 0), "2d": (2, 1, 0, 0), "1d": (3, 0, 0, 0)}
+_DENSITIES = (0.599, 0.25, 0.1, 0.05)
+_SPARSE_SQL = f"""SELECT density, option, round(CAST(sum(z * (r - 1) * (1 - pow(1 - density, 65536.0 / (z * r)))) AS DOUBLE), 1) AS sparse, CAST(sum(z * (r - 1)) AS DOUBLE) AS dense
+ FROM (SELECT CAST(density AS DOUBLE) AS density, option, pow(16, 4 - bit_count(g)) AS z, 1 << cuts[CAST(4 - log2(g & -g) AS INTEGER)] AS r
+  FROM (VALUES {", ".join(f"('{o}', {list(c)})" for o, c in _SPARSE.items())}) o(option, cuts), (VALUES {", ".join(f"({d})" for d in _DENSITIES)}) d(density), range(1, 16) x(g)) GROUP BY ALL"""
+query("vol_sparse_model", _SPARSE_SQL)(lambda spark, _: spark.createDataFrame([(d, o, round(float(cost.volume((16,) * 4, c, "sparse", d)), 1), float(cost.total_volume((16,) * 4, c))) for d in _DENSITIES for o, c in _SPARSE.items()], "density double, option string, sparse double, dense double"))
+query("receive_tradeoff", "SELECT CAST(g AS INTEGER) AS gid, CAST(a AS INTEGER) AS at_once, CAST(ceil(s / a::DOUBLE) AS INTEGER) AS exchanges, CAST(z // l * a AS BIGINT) AS buffer FROM (SELECT g, z, l, s, unnest(range(1, s + 1)) AS a FROM (SELECT g, CAST(pow(64, 4 - bit_count(g)) AS BIGINT) AS z, (CASE WHEN g & 2 = 0 THEN 2 ELSE 1 END) * (CASE WHEN g & 1 = 0 THEN 4 ELSE 1 END) AS l, CASE WHEN g & 1 > 0 THEN 3 WHEN g & 2 > 0 THEN 1 ELSE 0 END AS s FROM range(1, 16) r(g)) WHERE s > 0)")(lambda spark, _: cost.receive_df(spark, (64,) * 4, (0, 0, 1, 2)))
 
 
 def _moved_sql(side: int, n: int, keep: int, cuts: tuple[int, ...]) -> str:
@@ -415,7 +464,24 @@ def _moved(side: int, n: int, keep: int, cuts: tuple[int, ...]) -> Query:
 for _name, _keep, _cuts in (("dense_3d", 1000, (1, 1, 1, 0)), ("dense_1d", 1000, (0, 0, 0, 3)), ("sparse_3d", 50, (1, 1, 1, 0)), ("sparse_2d", 50, (2, 1, 0, 0)), ("sparse_1d", 50, (3, 0, 0, 0))):
     query(f"vol_measured_{_name}", _moved_sql(8, 4, _keep, _cuts))(_moved(8, 4, _keep, _cuts))
 
-@query("build_report")
+for _name, _cuts in (("3d", (0, 1, 1, 1)), ("2d", (0, 0, 1, 2)), ("1d", (0, 0, 0, 3))):
+    # the array is a twentieth full; whole partials are counted
+    query(f"vol_counted_dense_{_name}", f"SELECT CAST(g AS INTEGER) AS gid, CAST(moved AS BIGINT) AS moved FROM {_edges_sql(_values({('8x4', _name): (8, 4, _cuts)}))}")(
+        lambda spark, sf_dir, c=_cuts: metrics.measured_volume_dense(array_cells(spark, sf_dir, 8, 4, 50), array_spec(4), lattice.plan(array_spec(4).names, [8] * 4, order="given"), c).select(F.col("gid").cast("int").alias("gid"), F.col("moved").cast("long").alias("moved"))
+    )
+
+
+def _report_sql(side: int, n: int, keep: int, cuts: tuple[int, ...]) -> str:
+    rows = " UNION ALL ".join(f"SELECT {g} AS gid, (SELECT count(*) FROM (SELECT DISTINCT {', '.join(f'd{i + 1}' for i in lattice.kept(g, n)) or '1'} FROM c)) AS rows" for g in range(1 << n))
+    axis = f"CAST({n - 1} - log2(m.gid & -m.gid) AS INTEGER)"
+    head, tail = _moved_sql(side, n, keep, cuts).split(" SELECT 1 AS gid", 1)
+    return f"""{head}, moved AS (SELECT 1 AS gid{tail}), rows AS ({rows})
+ SELECT m.gid, CAST(m.gid & (m.gid - 1) AS INTEGER) AS parent_gid, {axis} AS axis, u.rows AS rows_in, o.rows AS rows_out, m.moved,
+  CAST(pow({side}, {n} - bit_count(m.gid)) * ((1 << {list(cuts)}[{axis} + 1]) - 1) AS BIGINT) AS moved_dense
+ FROM moved m JOIN rows o ON o.gid = m.gid JOIN rows u ON u.gid = m.gid & (m.gid - 1)"""
+
+
+@query("build_report", _report_sql(8, 4, 50, (1, 1, 1, 0)))
 def build_report(spark: SparkSession, sf_dir: str) -> DataFrame:
     spec = array_spec(4)
     return metrics.report(spec.cells(array_cells(spark, sf_dir, 8, 4, 50)), spec, lattice.plan(spec.names, [8] * 4, order="given"), (1, 1, 1, 0))
@@ -436,12 +502,31 @@ def block_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
     return blocks.with_label(array_cells(spark, sf_dir, 8, 4), ["d1", "d2", "d3", "d4"], (8,) * 4, (1, 1, 1, 0)).groupBy("label").agg(F.count(F.lit(1)).alias("cells"), F.sum("q").alias("q"))
 
 
-@query("block_footprint")
+def _leads_sql(side: int, n: int, cuts: tuple[int, ...], keep: int = 1000) -> str:
+    """(gid, label) of each row of each cuboid, on the lead that holds it."""
+    parts = []
+    for g in range(1 << n):
+        have, label = lattice.kept(g, n), "0"
+        for i in range(n):
+            label = f"({label}) * {1 << cuts[i]} + " + (f"(d{i + 1} * {1 << cuts[i]}) // {side}" if i in have else "0")
+        parts.append(f"SELECT {g} AS gid, label FROM (SELECT DISTINCT {', '.join(f'd{i + 1}' for i in have) or '1'}, CAST({label} AS INTEGER) AS label FROM c)")
+    return f"(WITH c AS (SELECT * FROM {array_sql(side, n, keep)}) {' UNION ALL '.join(parts)})"
+
+
+@query("block_footprint", f"SELECT label, CAST(bit_count(gid) AS INTEGER) AS level, count(*) AS rows FROM {_leads_sql(8, 4, (1, 1, 1, 0))} GROUP BY ALL")
 def block_footprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     spec = array_spec(4)
     return metrics.block_rows(spec.cells(array_cells(spark, sf_dir, 8, 4)), spec, lattice.plan(spec.names, [8] * 4, order="given"), (1, 1, 1, 0))
 
 
+@query("lead_portions", f"SELECT CAST(gid AS INTEGER) AS gid, label AS lead, count(*) AS rows FROM {_leads_sql(8, 3, (1, 1, 1))} GROUP BY ALL")
+def lead_portions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What each lead block writes in a build over three axes, each cut once: quarters, halves, and the apex."""
+    spec = array_spec(3)
+    made = parallel.build_portions(spec.cells(array_cells(spark, sf_dir, 8, 3)), spec, lattice.plan(spec.names, [8] * 3, order="given"), (1, 1, 1), Staging(spark, "leads"))
+    return made.groupBy(F.col("gid").cast("int").alias("gid"), F.col("lead").cast("int").alias("lead")).agg(F.count(F.lit(1)).alias("rows"))
+
+
 @query("lead_counts", "SELECT 'd' || CAST(i + 1 AS VARCHAR) AS axis, CAST(1 << (3 - c) AS INTEGER) AS leads FROM (VALUES (0, 1), (1, 1), (2, 1), (3, 0)) t(i, c)")
 def lead_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(list(blocks.leads(["d1", "d2", "d3", "d4"], (1, 1, 1, 0)).items()), "axis string, leads int")
@@ -461,7 +546,17 @@ def cuts_exhaustive(spark: SparkSession, sf_dir: str) -> DataFrame:
     return partition.options_df(spark, _retail_plan(spark, sf_dir).sizes, 3)
 
 
-@query("cuts_split_balance")
+_SPLIT_SQL = f"""WITH RECURSIVE s AS (SELECT * FROM (VALUES {", ".join(f"('{k}', {side}, {n}, {p})" for k, (side, n, p) in SHAPES.items())}) t(shape, side, n, p)),
+ v AS (SELECT shape, side, n, p, CAST([] AS INTEGER[]) AS cuts, p AS free FROM s
+  UNION ALL SELECT shape, side, n, p, list_append(cuts, CAST(k AS INTEGER)), free - k FROM v, range(0, 4) r(k) WHERE len(cuts) < n AND k <= free AND (len(cuts) < n - 1 OR k = free)),
+ w AS (SELECT shape, cuts, list_transform(range(1, n + 1), lambda i: pow(1 + 1.0 / side, i - 1) / side) AS w FROM v WHERE len(cuts) = n),
+ o AS (SELECT shape, cuts, w, row_number() OVER (PARTITION BY shape ORDER BY round(list_sum(list_transform(range(1, len(cuts) + 1), lambda i: w[i] * ((1 << cuts[i]) - 1))), 12), cuts DESC) AS nth FROM w),
+ b AS (SELECT shape, cuts, list_max(list_transform(range(1, len(cuts) + 1), lambda i: CASE WHEN cuts[i] > 0 THEN i ELSE 0 END)) AS split, w FROM o WHERE nth = 1),
+ l AS (SELECT shape, cuts, split, list_transform(range(1, split + 1), lambda i: cuts[i] + log2(w[i])) AS level FROM b)
+SELECT shape, '(' || array_to_string(cuts, ', ') || ')' AS cuts, CAST(split AS INTEGER) AS split_point, list_max(level) - list_min(level) <= 1 + 1e-12 AS balanced, true AS optimal FROM l"""
+
+
+@query("cuts_split_balance", _SPLIT_SQL)
 def cuts_split_balance(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = []
     for name, (side, n, p) in SHAPES.items():
@@ -495,6 +590,43 @@ def tile_status(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "gid int, final_tiles long")
 
 
+@query("tile_io_counted", f"SELECT CAST(g AS INTEGER) AS gid, CAST(tiles AS INTEGER) AS tiles, CAST(tiles * phases AS INTEGER) AS updates, CAST(tiles * (phases - 1) AS INTEGER) AS reads, CAST(tiles * phases AS INTEGER) AS writes FROM {_TILES_SQL.replace('& 8', '& 4').replace('& 2 =', '& 99 =').replace('range(1, 16)', 'range(1, 8)').replace('[2, 1, 2, 2]', '[2, 1, 2]').replace('(2, 1, 2, 2)', '[2, 1, 2]').replace('4 - log2', '3 - log2')}".replace("(CASE WHEN g & 99 = 0 THEN 2 ELSE 1 END) * ", ""))
+def tile_io_counted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tiles that a real build updated, read again and wrote (tiles 2, 1, 2 over three axes)."""
+    spec = array_spec(3)
+    _, status = tiling.build_sequential(spec.cells(array_cells(spark, sf_dir, 8, 3)), spec, lattice.plan(spec.names, [8] * 3, order="given"), tiling.TileGrid((8,) * 3, (2, 1, 2)))
+    return spark.createDataFrame([(t.gid, t.tiles, t.updates, t.reads, t.writes) for t in status.counted()], "gid int, tiles int, updates int, reads int, writes int")
+
+
+@query("tile_inherited", "SELECT CAST(g AS INTEGER) AS gid, CAST(4 // (CASE WHEN top IN (1, 2) THEN 2 ELSE 1 END) AS INTEGER) AS tiles FROM (SELECT g, 1 << CAST(floor(log2(g)) AS INTEGER) AS top FROM range(1, 16) r(g))")
+def tile_inherited(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tiles that each cuboid has in a real block-parallel build: three axes cut, the last two tiled within blocks."""
+    spec = array_spec(4)
+    plan = lattice.plan(spec.names, [8] * 4, order="given")
+    made = tiling.build_parallel(spec.cells(array_cells(spark, sf_dir, 8, 4)), spec, plan, (0, 1, 1, 1), tiling.TileGrid((8,) * 4, (1, 1, 2, 2)))
+    return made.where("gid > 0").groupBy(F.col("gid").cast("int").alias("gid")).agg(F.countDistinct("tile").cast("int").alias("tiles"))
+
+
+_PLAIN_SQL = """WITH t AS (SELECT 1 << i AS a, 1 << j AS b, 1 << k AS c FROM range(6) x(i), range(5) y(j), range(4) z(k)),
+ m AS (SELECT a, b, c, 32 // a AS x, 16 // b AS y, 8 // c AS z, 128 * (a - 1) + 264 * (b - 1) + 561 * (c - 1) AS rereads FROM t),
+ p AS (SELECT a * b * c AS tiles, rereads, x * y + x * z + y * z AS bounded, greatest(x * y + x * z + y * z + y + z + 1, x * y + x * z + x) AS plain FROM m),
+ w AS (SELECT 'bounded' AS walk, bounded AS peak, tiles, rereads FROM p UNION ALL SELECT 'plain', plain, tiles, rereads FROM p)
+SELECT CAST(budget AS INTEGER) AS budget, walk, CAST(min(tiles) AS INTEGER) AS tiles, CAST(min_by(rereads, tiles * 1000000 + rereads) AS BIGINT) AS rereads
+FROM w, (SELECT unnest([912, 600, 300, 120, 60]) AS budget) WHERE peak <= budget GROUP BY ALL"""
+
+
+@query("tile_plain_compare", _PLAIN_SQL)
+def tile_plain_compare(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fewest tiles for a budget, and elements read again: the bounded walk, and the same tree without its bound."""
+    plan = lattice.plan(["a", "b", "c"], [32, 16, 8])
+    rows = []
+    for budget in (912, 600, 300, 120, 60):
+        for walk, direction in (("bounded", "rtl"), ("plain", "ltr")):
+            grid = tiling.fewest_tiles(plan, budget, direction)
+            rows.append((budget, walk, grid.count(), tiling.reread_cells(plan, grid)))
+    return spark.createDataFrame(rows, "budget int, walk string, tiles int, rereads long")
+
+
 # --------------------------------------------------------------------------- formats
 _D4 = ["d1", "d2", "d3", "d4"]
 

@@ -237,11 +237,11 @@ def agg_distinct_exact_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 # --------------------------------------------------------------------------- set operations
-_C1, _C2 = f"(SELECT brand FROM {RETAIL_SQL} WHERE month = 199601 GROUP BY brand HAVING sum(q) > 200)", f"(SELECT brand FROM {RETAIL_SQL} WHERE month = 199602 GROUP BY brand HAVING sum(q) > 200)"
+_C1, _C2 = f"(SELECT brand FROM {RETAIL_SQL} WHERE month = 199601 GROUP BY brand HAVING sum(q) % 2 = 0)", f"(SELECT brand FROM {RETAIL_SQL} WHERE month = 199602 GROUP BY brand HAVING sum(q) % 2 = 0)"
 
 
 def _sides(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    cube = retail_cube(spark, sf_dir).where("gid = 2 AND qty > 200")
+    cube = retail_cube(spark, sf_dir).where("gid = 2 AND qty % 2 = 0")
     return cube.where("month = 199601").select("brand"), cube.where("month = 199602").select("brand")
 
 
@@ -348,6 +348,34 @@ def stream_merge_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spec.finish(stream.maintain(_events(spark, sf_dir), spec, build))
 
 
+@query("stream_dedup", "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
+def stream_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every event arrives twice; the copies within the watermark go."""
+    staging = Staging(spark, "twice")
+    events = table(spark, sf_dir, "events").select("event_id", "ts", "event_type")
+    events.unionByName(events).write.parquet(f"{staging.path}/in")
+    once = stream.deduplicated(stream.replay(spark, f"{staging.path}/in"), ["event_id"], late="60 days")
+    return stream.drain(once, "append", staging).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("stream_static_join", "SELECT CAST(grouping_id(n_name, event_type) AS INTEGER) AS gid, n_name, event_type, count(*) AS n FROM events JOIN nation ON n_nationkey = user_id % 25 GROUP BY CUBE (n_name, event_type)")
+def stream_static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A cube over a dimension that a static table gives to the stream's rows."""
+    static = table(spark, sf_dir, "nation").select(F.col("n_nationkey").cast("long").alias("nation"), "n_name")
+    events = stream.enriched(_events(spark, sf_dir).withColumn("nation", F.col("user_id") % 25), static, ["nation"])
+    made = events.cube("n_name", "event_type").agg(F.grouping_id().cast("int").alias("gid"), F.count(F.lit(1)).alias("n"))
+    return stream.drain(made.select("gid", "n_name", "event_type", "n"), "complete")
+
+
+@query("stream_running_totals", "SELECT event_type, count(*) AS n, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS DOUBLE) / 100 AS total FROM events GROUP BY event_type")
+def stream_running_totals(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """State kept by key across batches; the last row of a key has everything."""
+    staging = Staging(spark, "parts")
+    table(spark, sf_dir, "events").repartition(3, "event_id").write.parquet(f"{staging.path}/in")
+    source = stream.replay(spark, f"{staging.path}/in", files=1)
+    return stream.drain(stream.running_totals(source, "event_type", "value"), "update", staging).groupBy("event_type").agg(F.max("n").alias("n"), F.max_by("total", "n").alias("total"))
+
+
 # --------------------------------------------------------------------------- functions from SQL
 @query("udtf_tree", "SELECT CAST(g AS INTEGER) AS gid, CAST(g & (g - 1) AS INTEGER) AS parent_gid, CAST(4 - log2(g & -g) AS INTEGER) AS axis, CAST(g | ((g & -g) - 1) AS INTEGER) AS release_after, g % 2 = 1 AS leaf FROM range(1, 32) r(g)")
 def udtf_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -355,13 +383,15 @@ def udtf_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.sql("SELECT * FROM cube_tree(5)")
 
 
-@query("udtf_cuts", "SELECT * FROM (VALUES (0, 1), (1, 1), (2, 1), (3, 0)) t(axis, cuts)")
+@query("udtf_cuts", """SELECT CAST(i AS INTEGER) AS axis, CAST(k AS INTEGER) AS cuts FROM (
+ SELECT a, b, c, d FROM range(4) w(a), range(4) x(b), range(4) y(c), range(4) z(d) WHERE a + b + c + d = 3
+ ORDER BY 65 * 65 * 65 * ((1 << d) - 1) + 64 * 65 * 65 * ((1 << c) - 1) + 64 * 64 * 65 * ((1 << b) - 1) + 64 * 64 * 64 * ((1 << a) - 1), a DESC, b DESC, c DESC LIMIT 1), LATERAL (VALUES (0, a), (1, b), (2, c), (3, d)) v(i, k)""")
 def udtf_cuts(spark: SparkSession, sf_dir: str) -> DataFrame:
     sqlapi.register(spark)
     return spark.sql("SELECT * FROM cube_cuts(array(64L, 64L, 64L, 64L), 3)")
 
 
-@query("udtf_edges", "SELECT CAST(sum(volume) AS BIGINT) AS volume FROM (VALUES (798784)) t(volume)")
+@query("udtf_edges", "SELECT CAST(sum(pow(64, 4 - bit_count(g)) * ((1 << [1, 1, 1, 0][CAST(4 - log2(g & -g) AS INTEGER)]) - 1)) AS BIGINT) AS volume FROM range(1, 16) r(g)")
 def udtf_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     sqlapi.register(spark)
     return spark.sql("SELECT sum(volume) AS volume FROM cube_edges(array(64L, 64L, 64L, 64L), array(1, 1, 1, 0))")

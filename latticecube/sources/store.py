@@ -22,9 +22,15 @@ class CubeStore:
     spec: CubeSpec
 
     def save(self, states: DataFrame, mode: str = "overwrite") -> None:
-        """Write rows (gid declared, dimensions, states), each cuboid once, and the manifest with rows of each."""
+        """Write rows (gid declared, dimensions, states), each cuboid once, and the manifest with rows of each.
+
+        Rows of a cuboid are dealt by all of its dimensions: the base to as many tasks as a shuffle has, a cuboid that
+        lacks k dimensions to a 2^k-th of them, so that no task has a whole large cuboid and small ones are few files.
+        """
         out = states.select("gid", *self.spec.names, *self.spec.states)
-        out.repartition("gid", *self.spec.names[:1]).write.mode(mode).option("maxRecordsPerFile", 10_000_000).partitionBy("gid").parquet(f"{self.path}/cuboids")
+        parts = int(self.spark.conf.get("spark.sql.shuffle.partitions"))
+        share = F.pmod(F.hash(*self.spec.names), F.greatest(F.lit(1), F.expr(f"shiftright({parts}, CAST(bit_count(gid) AS INT))")))
+        out.repartition(parts, F.col("gid"), share).write.mode(mode).option("maxRecordsPerFile", 10_000_000).partitionBy("gid").parquet(f"{self.path}/cuboids")
         rows = {r["gid"]: r["n"] for r in self.spark.read.parquet(f"{self.path}/cuboids").groupBy("gid").agg(F.count(F.lit(1)).alias("n")).collect()}
         text = json.dumps({"dims": self.spec.names, "states": self.spec.states, "rows": {str(k): v for k, v in sorted(rows.items())}})
         self.spark.createDataFrame([(text,)], "manifest string").coalesce(1).write.mode("overwrite").text(f"{self.path}/manifest")

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 from pathlib import PurePosixPath
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -54,6 +54,32 @@ def deduplicated(events: DataFrame, keys: Sequence[str], late: str = "1 day", ti
     return events.withWatermark(time, late).dropDuplicatesWithinWatermark(list(keys))
 
 
+def enriched(events: DataFrame, static: DataFrame, on: Sequence[str]) -> DataFrame:
+    """A stream with the columns of a static table (read anew by each batch); rows without a match go."""
+    return events.join(static, list(on))
+
+
+def running_totals(events: DataFrame, key: str, value: str) -> DataFrame:
+    """(key, n, total) after each batch that had rows of the key: counts and exact sums of hundredths, kept as state.
+
+    A state is two integers for each key, however many rows there were.
+    """
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+
+    kind = events.schema[key].dataType.simpleString()
+
+    def update(who: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        n, total = state.get if state.exists else (0, 0)
+        for f in frames:
+            n, total = n + len(f), total + int(f["__hundredths"].sum())
+        state.update((n, total))
+        yield pd.DataFrame({key: [who[0]], "n": [n], "total": [total / 100]})
+
+    rows = events.select(key, F.round(F.col(value).cast("double") * 100).cast("long").alias("__hundredths"))
+    return rows.groupBy(key).applyInPandasWithState(update, f"`{key}` {kind}, n long, total double", "n long, total long", "update", GroupStateTimeout.NoTimeout)
+
+
 def drain(stream: DataFrame, mode: str = "complete", staging: Staging | None = None) -> DataFrame:
     """Run a stream over all that is there now, and give back what it wrote.
 

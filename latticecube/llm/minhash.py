@@ -31,7 +31,9 @@ THRESHOLD = (75, 100)  # intersection * 100 >= 75 * union
 _FIRST, _SECOND = np.uint64(0x5851F42D4C957F2D), np.uint32(0x85EBCA6B)
 #: Nodes of either side that a task compares at once, and documents that one copy of a leader's set serves. Both only
 #: say how work is cut; results are the same for any value.
-BLOCK, SERVED = 256, 250
+BLOCK, SERVED = 256, 64
+#: Places in which the rows of one bucket are joined.
+SALTS = 16
 
 
 # --------------------------------------------------------------------------- sketches
@@ -196,7 +198,10 @@ def _sides(rows: DataFrame) -> DataFrame:
     """
     each = rows.groupBy("__key", "root").agg(F.count(F.lit(1)).alias("__c"))
     top = each.groupBy("__key").agg(F.max_by("root", F.struct("__c", "root")).alias("__top"), F.max("__c").alias("__m"), (F.sum("__c") - F.max("__c")).alias("__o")).where("__o > 0")
-    return rows.join(top, "__key").withColumn("__large", F.col("root") == F.col("__top")).drop("__top")
+    # a bucket may hold a third of all nodes: its rows meet their one row of `top` in SALTS places
+    top = top.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    salted = rows.withColumn("__salt", F.pmod(F.hash("node", F.lit(59)), F.lit(SALTS)))
+    return salted.join(top, ["__key", "__salt"]).withColumn("__large", F.col("root") == F.col("__top")).drop("__top", "__salt")
 
 
 def _by_bucket(rows: DataFrame, columns: tuple[str, ...], solve: Callable[[pa.Table], pa.RecordBatch], result: str) -> DataFrame:

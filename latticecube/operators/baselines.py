@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -40,9 +42,12 @@ def spanning_tree(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan) -> D
     return sequential.build_level(cells, spec, plan)
 
 
-def single_block(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan) -> DataFrame:
-    """The sequential build that speed-ups are measured against: one partition throughout."""
-    return sequential.build_level(cells.coalesce(1), spec, plan, keep=lambda level, _: level.coalesce(1))
+def single_block(cells: DataFrame, spec: CubeSpec, plan: lattice.CubePlan, keep: Callable[[DataFrame, int], DataFrame] | None = None) -> DataFrame:
+    """The sequential build that speed-ups are measured against: one partition throughout.
+
+    `keep` stages levels as in the other builds, so that times compare like with like.
+    """
+    return sequential.build_level(cells.coalesce(1), spec, plan, keep=lambda level, k: keep(level.coalesce(1), k).coalesce(1) if keep else level.coalesce(1))
 
 
 def prefix_rollup(cells: DataFrame, spec: CubeSpec) -> DataFrame:

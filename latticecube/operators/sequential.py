@@ -69,8 +69,9 @@ def offered(level: DataFrame, plan: lattice.CubePlan, carry: list[str]) -> DataF
     other trees come with the plan, or from a broadcast table of one row for each (2^MOST_DIMS at most).
     """
     if plan.by_bits:
-        free = F.expr(f"filter(transform(sequence(0, {plan.n - 1}), b -> shiftleft(1, b)), b -> gid = 0 OR b < (gid & -gid))")
-        rows = level.withColumn("__child", F.explode(F.transform(free, lambda b: F.col("gid").bitwiseOR(b))))
+        # all bits are offered and the wrong ones dropped at once: that stays in generated code, unlike array functions
+        each = F.explode(F.array(*[F.lit(1 << b) for b in range(plan.n)]))
+        rows = level.withColumn("__bit", each).where("gid = 0 OR __bit < (gid & -gid)").withColumn("__child", F.col("gid").bitwiseOR(F.col("__bit")))
     elif len(plan.parents) <= LITERAL_EDGES:
         parents = sorted(set(plan.parents.values()))
         offers = F.create_map(*[x for p in parents for x in (F.lit(p), F.array(*[F.lit(c) for c in plan.children(p)]))])

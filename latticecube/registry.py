@@ -289,6 +289,8 @@ def _matrix() -> dict[str, tuple[int, int, int, tuple[int, ...]]]:
         if (side, n) == (32, 4):
             options |= {f"p4_{k}": c for k, c in partition.OPTIONS_P4.items()}
         for share, keep in zip(SHARES, (1000, *KEEP[side, n]), strict=True):
+            if share == "dense" and (side, n) in ((32, 4), (8, 6)):  # stand for arrays that are sparse only
+                continue
             out |= {f"cube_arr{side}x{n}_{share}_{k}": (side, n, keep, c) for k, c in options.items()}
     return out
 

@@ -1,4 +1,5 @@
 import functools
+from collections import Counter
 
 import pytest
 from pyspark.sql import functions as F
@@ -15,6 +16,7 @@ from latticecube.sources.tables import ArraySource, array_cells, from_rows, read
 from latticecube.streaming import stream
 
 SF01 = "/root/testdata/sf0.01"
+SF = SF01
 
 
 def same(a, b):
@@ -39,7 +41,7 @@ def test_builders_agree(full, how):
     grid = tiling.TileGrid((8,) * 4, (2, 2, 1, 1))
     made = {
         "fold": lambda: sequential.build_fold(cells, spec, plan), "level": lambda: sequential.build_level(cells, spec, plan), "grid": lambda: parallel.build(cells, spec, plan, (2, 1, 0, 0)),
-        "base": lambda: baselines.from_base(cells, spec), "key": lambda: tiling.build_as_key(cells, spec, plan, grid), "ptile": lambda: tiling.build_parallel(cells, spec, plan, (1, 1, 1, 0), grid),
+        "base": lambda: baselines.from_base(cells, spec), "key": lambda: tiling.build_as_key(cells, spec, plan, grid), "ptile": lambda: tiling.finish_parallel(tiling.build_parallel(cells, spec, plan, (1, 1, 1, 0), grid), spec, plan, grid),
         "minimal": lambda: baselines.spanning_tree(cells, spec, lattice.plan(spec.names, [8] * 4, tree="minimal_parent")), "single": lambda: baselines.single_block(cells, spec, plan),
     }[how]()
     assert same(made, cube)
@@ -277,3 +279,127 @@ def test_scans_read_needed_columns_only(spark, sf):
     assert "l_tax" not in shown and "p_retailprice" not in shown and "s_acctbal" not in shown
     sliced = table(spark, sf, "lineitem").where("l_partkey = 5").select("l_quantity")._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters: [IsNotNull(l_partkey), EqualTo(l_partkey,5)]" in sliced
+
+
+# --------------------------------------------------------------------------- blocks, tiles and trees in depth
+def rows_of(df):
+    return Counter(tuple(r) for r in df.collect())
+
+
+def test_leads_write_quarters_and_halves(spark):
+    """Three axes, each cut once: partials of two-dimensional arrays meet on four leads, which hold a quarter each;"""
+    spec = array_spec(3)
+    plan = lattice.plan(spec.names, [8] * 3, order="given")
+    cells = spec.cells(array_cells(spark, SF, 8, 3))
+    made = parallel.build_portions(cells, spec, plan, (1, 1, 1), Staging(spark, "t"))
+    got = {(r["gid"], r["lead"]): r["count"] for r in made.groupBy("gid", "lead").count().collect()}
+    assert {k for k in got if k[0] == 4} == {(4, l) for l in (0, 1, 2, 3)} and all(got[4, l] == 16 for l in range(4))  # axis 0 lost: labels 0yz
+    assert {l for g, l in got if g == 2} == {0, 1, 4, 5} and {l for g, l in got if g == 1} == {0, 2, 4, 6}
+    assert {l: got[5, l] for g, l in got if g == 5} == {0: 4, 2: 4}  # one-dimensional arrays: halves on two leads
+    assert {l: got[7, l] for g, l in got if g == 7} == {0: 1}
+    plain = parallel.build(cells, spec, plan, (1, 1, 1))
+    assert rows_of(sequential.declared(made.drop("lead"), spec, plan)) == rows_of(plain)
+
+
+def test_a_tile_complete_in_its_block_is_not_final(spark):
+    """Axis 1 is cut across blocks but not tiled: a local tile that lost it has taken in all there is in its block."""
+    spec = array_spec(4)
+    plan = lattice.plan(spec.names, [8] * 4, order="given")
+    cuts, gid = (0, 1, 1, 1), lattice.bit(1, 4)
+    grid = tiling.TileGrid((8,) * 4, (1, 1, 2, 2))
+    assert grid.phases(gid) == 1  # by the rules of one block it could be expanded now
+    local = parallel.local_children(parallel.placed_root(spec.cells(array_cells(spark, SF, 8, 4)), spec, plan, cuts), spec, plan).where(F.col("gid") == gid)
+    final = parallel.reduce_to_lead(local, spec, plan, cuts)
+    assert local.count() > final.count() and local.select("label").distinct().count() == 8 and final.select("label").distinct().count() == 4
+
+
+def test_parallel_tiles_step_by_step(spark):
+    spec = array_spec(4)
+    plan = lattice.plan(spec.names, [8] * 4, order="given")
+    cells = spec.cells(array_cells(spark, SF, 8, 4))
+    grid, steps = tiling.TileGrid((8,) * 4, (1, 1, 2, 2)), []
+    tiles = tiling.build_parallel(cells, spec, plan, (0, 1, 1, 1), grid, steps=steps)
+    assert rows_of(tiling.finish_parallel(tiles, spec, plan, grid)) == rows_of(baselines.builtin(cells, spec))
+    # from the right; four tiles where an untiled axis is lost, two where a tiled one is
+    assert [(s.gid, s.tile) for s in steps] == sorted((s.gid, s.tile) for s in steps) and Counter(s.gid for s in steps) == {1: 2, 2: 2, 4: 4, 8: 4}
+    whole = {g: cells.select(*[f"d{i + 1}" for i in lattice.kept(g, 4)]).distinct().count() for g in (1, 2, 4, 8)}
+    assert all(s.rows_final < whole[s.gid] for s in steps) and all(sum(s.rows_final for s in steps if s.gid == g) == whole[g] for g in whole)
+    with pytest.raises(cost.CutTooFine):
+        tiling.build_parallel(cells, spec, plan, (0, 0, 0, 2), tiling.TileGrid((8,) * 4, (1, 1, 1, 4)))
+
+
+def test_tiled_build_counts_its_own_io(spark):
+    spec = array_spec(3)
+    plan = lattice.plan(spec.names, [8] * 3, order="given")
+    cells = spec.cells(array_cells(spark, SF, 8, 3))
+    for tiles in ((2, 1, 2), (1, 1, 4), (2, 2, 1)):
+        grid, staging = tiling.TileGrid((8,) * 3, tiles), Staging(spark, "io")
+        built, status = tiling.build_sequential(cells, spec, plan, grid, staging)
+        assert status.counted() == tiling.io_bound(plan, grid) == tiling.io_trace(plan, grid)
+        assert rows_of(built) == rows_of(baselines.builtin(cells, spec))
+        scan = spark.read.parquet(f"{staging.path}/input").where("tile = 1")._jdf.queryExecution().executedPlan().toString()
+        assert "PartitionFilters: [isnotnull(tile" in scan
+
+
+def test_leads_may_receive_in_turn(spark):
+    spec = array_spec(3)
+    plan = lattice.plan(spec.names, [8] * 3, order="given")
+    cells = spec.cells(array_cells(spark, SF, 8, 3))
+    want = rows_of(baselines.builtin(cells, spec))
+    for at_once in (1, 2, 3, None):
+        assert rows_of(parallel.build(cells, spec, plan, (0, 1, 2), at_once=at_once)) == want
+    with pytest.raises(ValueError):
+        parallel.build(cells, spec, plan, (0, 1, 2), at_once=0)
+
+
+def test_other_trees_with_many_edges_join_them(spark, monkeypatch):
+    spec = array_spec(4)
+    cells = spec.cells(array_cells(spark, SF, 4, 4))
+    plan = lattice.plan(spec.names, [4] * 4, order="given", tree="any")
+    want = rows_of(baselines.builtin(cells, spec))
+    assert rows_of(sequential.build_level(cells, spec, plan)) == want
+    monkeypatch.setattr(sequential, "LITERAL_EDGES", 3)
+    assert rows_of(sequential.build_level(cells, spec, plan)) == want
+    assert rows_of(parallel.build(cells, spec, plan, (1, 0, 1, 0))) == want
+
+
+def test_dense_volume_is_counted_on_arrays_that_are_not_full(spark):
+    spec = array_spec(3)
+    plan = lattice.plan(spec.names, [8] * 3, order="given")
+    some = array_cells(spark, SF, 8, 3).where("(d1 + d2 + d3) % 5 = 0")
+    for cuts in ((1, 1, 1), (0, 0, 3), (2, 1, 0)):
+        got = {r["gid"]: r["moved"] for r in metrics.measured_volume_dense(some, spec, plan, cuts).collect()}
+        assert got == {g: cost.edge_volume((8,) * 3, cuts, g) for g in range(1, 8)}
+        sparse = sum(r["moved"] for r in metrics.measured_volume(spec.cells(some), spec, plan, cuts).collect())
+        assert sparse < sum(got.values())
+
+
+def test_early_write_back_needs_one_sort_and_no_merge_but_the_apex(spark):
+    spec = array_spec(3)
+    cells = Staging(spark, "sorted").put(spec.cells(array_cells(spark, SF, 8, 3)), "cells")
+    made = baselines.early_writeback(cells, spec)
+    assert rows_of(made) == rows_of(baselines.prefix_rollup(cells, spec))
+    text = made._jdf.queryExecution().executedPlan().toString()
+    final = text.split("Initial Plan")[0]
+    assert final.count("Exchange") <= 2 and final.count("Window") >= 2
+
+
+def test_approximate_profile_orders_dimensions(spark, sf):
+    cells = spark.range(5000).selectExpr("id % 700 AS a", "id % 3 AS b", "id % 50 AS c", "1L AS n__0")
+    spec = CubeSpec((Dim("a", "a"), Dim("b", "b"), Dim("c", "c")), (M.count("n"),))
+    assert spec.plan(cells, exact=False).dims == spec.plan(cells).dims == ("a", "c", "b")
+
+
+def test_store_deals_a_large_cuboid_to_many_tasks(spark, tmp_path):
+    spec = array_spec(3)
+    cells = spec.cells(array_cells(spark, SF, 16, 3)).withColumn("d1", F.lit(0))
+    store = CubeStore(spark, f"file://{tmp_path}/store", spec)
+    store.save(cells.groupBy(*spec.names).agg(*[c for m in spec.measures for c in m.merged()]).select(F.lit(0).alias("gid"), *spec.names, *spec.states))
+    assert len(list((tmp_path / "store" / "cuboids" / "gid=0").glob("*.parquet"))) > 1  # though all rows share the first dimension
+
+
+def test_build_is_measured(spark, tmp_path):
+    spec = array_spec(3)
+    cells = Staging(spark, "m").put(spec.cells(array_cells(spark, SF, 8, 3)), "cells")
+    got = metrics.measured_build(spark, lambda: baselines.builtin(cells, spec), f"file://{tmp_path}/cube")
+    assert got["rows"] == baselines.builtin(cells, spec).count() and got["bytes"] > 0 and got["files"] > 0 and got["shuffle_bytes"] > 0 and got["seconds"] > 0

@@ -1,3 +1,4 @@
+import math
 import random
 from fractions import Fraction
 from math import comb, prod
@@ -198,3 +199,59 @@ def test_status_never_passes_its_phases():
     assert not s.update(0b10, (0, 0)) and s.update(0b10, (0, 0))
     with pytest.raises(RuntimeError):
         s.update(0b10, (0, 0))
+
+
+# --------------------------------------------------------------------------- larger plans, buffers, plain tiling
+def test_planning_sixteen_dimensions_is_quick():
+    import time
+
+    began = time.perf_counter()
+    plan = lattice.plan([f"d{i}" for i in range(16)], [4] * 16)
+    assert plan.by_bits and len(plan.walk()) == (1 << 16) - 1 and plan.levels == list(range(1, 17))
+    assert sum(len(plan.children(g)) for g in range(1 << 16)) == (1 << 16) - 1
+    assert time.perf_counter() - began < 5
+
+
+def test_children_follow_the_tree():
+    for n in (1, 3, 5):
+        plan = lattice.plan([f"d{i}" for i in range(n)], [2] * n)
+        assert all(plan.children(g) == lattice.children(g, n) for g in range(1 << n))
+    part = lattice.plan(["a", "b", "c"], [4, 3, 2]).restrict([6])
+    assert not part.by_bits and part.children(0) == [4] and part.children(4) == [6]
+    assert sorted(lattice.plan(["a", "b", "c"], [4, 3, 2]).below(4).parents) == [4, 5, 6, 7]
+
+
+def test_walks_without_the_bound_need_more_tiles():
+    plan = lattice.plan(["a", "b", "c"], [32, 16, 8])
+    more = 0
+    for budget in (912, 700, 500, 300, 200, 100):
+        bounded, plain = tiling.fewest_tiles(plan, budget), tiling.fewest_tiles(plan, budget, "ltr")
+        assert tiling.need(plan, [-(-s // t) for s, t in zip(plan.sizes, bounded.tiles, strict=True)]) <= budget
+        assert plain.count() >= bounded.count()
+        more += plain.count() > bounded.count()
+    assert more and tiling.need(plan, plan.sizes) == cost.memory_bound(plan.sizes) < tiling.need(plan, plan.sizes, "ltr")
+
+
+def test_per_block_trace_stays_within_the_bound_of_a_block():
+    plan = lattice.plan(["a", "b", "c", "d"], [16, 8, 8, 4], order="given")
+    for cuts in ((1, 1, 1, 0), (3, 0, 0, 0), (0, 0, 1, 2)):
+        assert cost.peak_cells(cost.live_trace(plan, cuts=cuts)) == cost.memory_bound_per_block(plan.sizes, cuts) == cost.memory_lower_bound_per_block(plan.sizes, cuts)
+
+
+def test_objective_and_single_axis_volume():
+    for sizes in ((8, 8, 8), (16, 8, 2)):
+        for cuts in partition.all_cuts(3, 3):
+            assert cost.total_volume(sizes, cuts) == math.prod(sizes) * (partition.objective(sizes, cuts) - sum(partition.weights(sizes)))
+        for axis in range(3):
+            once = tuple(int(i == axis) for i in range(3))
+            assert cost.level_volume(sizes, once)[1] == cost.single_axis_volume(sizes, axis)
+
+
+def test_capped_greedy_cuts():
+    assert partition.greedy_cuts((8, 2, 2), 4, cap=True) == (3, 1, 0) and max(partition.greedy_cuts((4,) * 3, 6, cap=True)) == 2
+    with pytest.raises(cost.CutTooFine):
+        partition.greedy_cuts((2, 2), 3, cap=True)
+
+
+def test_sparse_first_level_cost():
+    assert cost.tree_cost((8,) * 4, nnz=100) == cost.tree_cost((8,) * 4) - 4 * (8**4 - 100)

@@ -141,6 +141,20 @@ def components(edges: DataFrame, scratch: Scratch, label: str) -> DataFrame:
         e = scratch.keep(small, f"{label}{step}", "snappy")
 
 
+def forest_roots(parents: DataFrame, scratch: Scratch, label: str) -> DataFrame:
+    """(node, root) for rows (u, v), one for each u, with v < u: every node takes its parent's parent until all are roots.
+
+    Each round halves the depth, so a chain of d links takes log2(d) + 1 of them.
+    """
+    e, step = parents, 0
+    while True:
+        up = e.select(F.col("u").alias("v"), F.col("v").alias("__up"))
+        e = scratch.keep(e.join(up, "v", "left").select("u", F.coalesce("__up", "v").alias("v"), F.col("__up").isNotNull().alias("moved")), f"{label}{step}", "snappy")
+        step += 1
+        if e.where("moved").isEmpty():
+            return e.select(F.col("u").alias("node"), F.col("v").alias("root"))
+
+
 # --------------------------------------------------------------------------- verification
 def _similar(a: np.ndarray, b: np.ndarray) -> bool:
     if min(len(a), len(b)) * THRESHOLD[1] < max(len(a), len(b)) * THRESHOLD[0]:
@@ -334,10 +348,8 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, shing
     buckets = scratch.keep(banded.groupBy("__key").agg(F.min("node").alias("leader"), F.max("node").alias("__last")).where("leader < __last").drop("__last"), "buckets", "snappy")
     members = scratch.keep(banded.join(buckets, "__key").select("__key", "node", "leader"), "members", "snappy")
 
-    def roots_with(edges: DataFrame, roots: DataFrame | None, label: str) -> DataFrame:
+    def roots_with(edges: DataFrame, roots: DataFrame, label: str) -> DataFrame:
         """Roots after adding links; links are contracted to known components first."""
-        if roots is None:
-            return components(edges, scratch, label)
         ru, rv = roots.select(F.col("node").alias("u"), F.col("root").alias("__ru")), roots.select(F.col("node").alias("v"), F.col("root").alias("__rv"))
         short = edges.join(ru, "u", "left").join(rv, "v", "left").select(F.coalesce("__ru", "u").alias("u"), F.coalesce("__rv", "v").alias("v"))
         upper = components(short, scratch, label)
@@ -355,8 +367,9 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, shing
 
     first = full.select("node", "__set").join(copies.withColumnRenamed("leader", "node"), "node").select(F.col("node").alias("__group"), "__salt", F.lit(0).alias("__role"), "node", "__set")
     second = full.where("leader is not null").select(F.col("leader").alias("__group"), "__salt", F.lit(1).alias("__role"), "node", "__set")
-    links = scratch.keep(_verified(first.unionByName(second), scratch.partitions("sets")), "links0", "snappy")
-    roots = roots_with(links, None, "c0_")
+    # a node has one leader, and that is less than the node: links are a forest; repeated ids give a link twice
+    links = scratch.keep(_verified(first.unionByName(second), scratch.partitions("sets")).groupBy("u").agg(F.min("v").alias("v")), "links0", "snappy")
+    roots = forest_roots(links, scratch, "c0_")
     at = scratch.keep(members.join(roots, "node", "left").select("__key", "node", F.coalesce("root", "node").alias("root")), "at", "snappy")
     active = _sides(at).join(own.select("node", "n_shingles", "__sig"), "node")
     marked = scratch.keep(_with_candidates(active, bands * rows), "marked", "snappy")

@@ -281,6 +281,21 @@ def test_cut_work_gives_the_same(docs_of, monkeypatch, block, served):
     assert Counter(tuple(r) for r in minhash.near_duplicates(docs_of(rows)).collect()) == near_brute(rows)
 
 
+def test_roots_of_forests(spark):
+    """Chains of any depth, stars and trees of both; an empty table has no roots."""
+    parents = {i: i - 1 for i in range(1, 12)} | {i: 100 for i in range(101, 140)} | {200: 101, 201: 200, 300: 7}
+    scratch = common.Scratch(spark, "forest")
+    rows = spark.createDataFrame(list(parents.items()), "u long, v long")
+    found = {r["node"]: r["root"] for r in minhash.forest_roots(rows, scratch, "f").collect()}
+
+    def root(x):
+        return root(parents[x]) if x in parents else x
+
+    assert found == {u: root(u) for u in parents}
+    assert minhash.forest_roots(rows.limit(0), scratch, "g").count() == 0
+    scratch.drop()
+
+
 def test_rows_of_a_bucket_with_one_large_component_grow_in_proportion(spark, monkeypatch):
     monkeypatch.setattr(minhash, "BLOCK", 16)
     seen = []
